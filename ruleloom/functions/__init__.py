@@ -1,0 +1 @@
+"""Part of ruleloom; see README.md."""
