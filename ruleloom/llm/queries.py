@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 
+def op2_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_rules import quality_rows
+
+    return quality_rows(table(spark, sf_dir, "documents"))
+
+
 def op6_two_tier_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_lookup import token_counts
 
@@ -24,4 +30,6 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from .line_rules import QUALITY_SQL
+
+    return {"op2_line_first_rules": QUALITY_SQL}
