@@ -7,6 +7,12 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 
+def op1_randomness_battery(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .secret_battery import secret_rows
+
+    return secret_rows(table(spark, sf_dir, "documents"))
+
+
 def op2_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .line_rules import quality_rows
 
