@@ -19,6 +19,12 @@ def op2_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rows(table(spark, sf_dir, "documents"))
 
 
+def op5_minmax_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .minmax_hash import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"), words=4, percent=80)
+
+
 def op6_two_tier_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_lookup import token_counts
 
@@ -31,11 +37,18 @@ def op7_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), shards=16)
 
 
+def op10_epsilon_grid_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .epsilon_grid import near_vectors
+
+    return near_vectors(table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
     from .line_rules import QUALITY_SQL
+    from .oracles import NEAR_TEXT, NEAR_VECTORS
 
-    return {"op2_line_first_rules": QUALITY_SQL}
+    return {"op2_line_first_rules": QUALITY_SQL, "op5_minmax_near_duplicates": NEAR_TEXT, "op10_epsilon_grid_join": NEAR_VECTORS}
