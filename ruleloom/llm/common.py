@@ -113,3 +113,16 @@ def numbered(df: DataFrame, group: list[str], block: Column, order: list[str], o
         .withColumn(out, (F.col("_own") + F.col("_before")).cast("long"))
         .drop("_own", "_before", "_block", *[f"_r{i}" for i in range(len(keys))])
     )
+
+
+def ranked(df: DataFrame, order: list[str], out: str, parts: int | None = None) -> DataFrame:
+    """Adds gapless numbers from 0 in the given order. Range partitions are sorted and written, then shifted by the
+    rows of the partitions before them; only those counts meet in one place."""
+    spark = df.sparkSession
+    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    dealt = df.repartitionByRange(parts, *order).sortWithinPartitions(*order)
+    step = F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)
+    placed = Table(dealt.withColumn("_part", F.spark_partition_id()).withColumn("_step", step), "ranked").df
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = placed.groupBy("_part").agg(F.count(F.lit(1)).alias("_n")).select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    return placed.join(F.broadcast(offsets), "_part").withColumn(out, F.col("_before") + F.col("_step")).drop("_part", "_step", "_before")

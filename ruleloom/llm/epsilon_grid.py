@@ -19,9 +19,8 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from .common import Table
+from .common import Table, ranked
 from .components import components
 
 #: Leading principal axes, vectors of an interval that one task meets with another, and of a matrix product.
@@ -94,11 +93,7 @@ def grid_sequence(vectors: DataFrame, dim: int, radius: float) -> DataFrame:
     count = max(1, wide.count())
     parts = max(1, math.ceil(count / INTERVAL))
     order = [*[f"c{k}" for k in range(axes)], "id"]
-    dealt = wide.repartitionByRange(parts, *order).sortWithinPartitions(*order)
-    placed = Table(dealt.withColumn("part", F.spark_partition_id()).withColumn("step", F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)), "sequence").df
-    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = placed.groupBy("part").agg(F.count(F.lit(1)).alias("n")).select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("before"))
-    return placed.join(F.broadcast(offsets), "part").withColumn("block", F.floor((F.col("before") + F.col("step")) / INTERVAL).cast("long"))
+    return ranked(wide, order, "step", parts).withColumn("block", F.floor(F.col("step") / INTERVAL).cast("long"))
 
 
 def near_blocks(sequence: DataFrame, axes: int, radius: float) -> DataFrame:

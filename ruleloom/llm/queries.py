@@ -19,6 +19,12 @@ def op2_line_first_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rows(table(spark, sf_dir, "documents"))
 
 
+def op3_deep_shallow_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffix_dedup import repeat_rows
+
+    return repeat_rows(table(spark, sf_dir, "documents"))
+
+
 def op5_minmax_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .minmax_hash import near_duplicates
 
