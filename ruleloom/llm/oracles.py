@@ -38,3 +38,13 @@ WITH RECURSIVE nodes AS (SELECT vec_id AS id, CAST(embedding AS DOUBLE[]) AS v F
 SELECT nodes.id AS vec_id, coalesce(n.n_links, 0) AS n_links, comp.component_id, nodes.id = comp.component_id AS kept
 FROM nodes JOIN comp USING (id) LEFT JOIN n USING (id)
 """
+
+WARC = """
+WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS body FROM pages), d AS (
+  SELECT page_id, octet_length(body) AS n, sha256(body) AS h FROM p
+), f AS (SELECT h, min(page_id) AS first FROM d WHERE n >= 100 GROUP BY h)
+SELECT d.page_id, CAST(d.n AS BIGINT) AS payload_bytes, d.h AS payload_digest,
+  CASE WHEN f.first <> d.page_id THEN 'revisit' ELSE 'response' END AS record_type,
+  CASE WHEN f.first <> d.page_id THEN f.first END AS refers_to
+FROM d LEFT JOIN f USING (h)
+"""

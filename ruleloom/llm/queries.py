@@ -25,6 +25,12 @@ def op3_deep_shallow_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeat_rows(table(spark, sf_dir, "documents"))
 
 
+def op4_chunked_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .warc_chunks import archive_round_trip
+
+    return archive_round_trip(spark, table(spark, sf_dir, "pages"))
+
+
 def op5_minmax_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .minmax_hash import near_duplicates
 
@@ -55,6 +61,6 @@ def queries() -> dict:
 
 def oracle_sql() -> dict[str, str]:
     from .line_rules import QUALITY_SQL
-    from .oracles import NEAR_TEXT, NEAR_VECTORS
+    from .oracles import NEAR_TEXT, NEAR_VECTORS, WARC
 
-    return {"op2_line_first_rules": QUALITY_SQL, "op5_minmax_near_duplicates": NEAR_TEXT, "op10_epsilon_grid_join": NEAR_VECTORS}
+    return {"op4_chunked_warc": WARC, "op2_line_first_rules": QUALITY_SQL, "op5_minmax_near_duplicates": NEAR_TEXT, "op10_epsilon_grid_join": NEAR_VECTORS}
