@@ -49,6 +49,18 @@ def op7_jump_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), shards=16)
 
 
+def op8_variable_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .bestfit_pack import pack_documents
+
+    return pack_documents(table(spark, sf_dir, "documents"))
+
+
+def op9_soft_membership_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .soft_mix import mix_rows
+
+    return mix_rows(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_epsilon_grid_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .epsilon_grid import near_vectors
 
