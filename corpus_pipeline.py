@@ -1,18 +1,59 @@
-"""A corpus pipeline out of the operators of ruleloom.llm; see STAGES."""
+"""A corpus pipeline out of the operators of ruleloom.llm; see STAGES.
+
+Each stage takes (spark, docs, sf_dir) and works on all that the stage before it kept. All but the last return the
+columns of documents.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-STAGES: list = []
+from ruleloom.llm.bestfit_pack import pack_documents
+from ruleloom.llm.common import table, written
+from ruleloom.llm.line_rules import clean_documents
+from ruleloom.llm.minmax_hash import drop_near_duplicates
+from ruleloom.llm.secret_battery import redact_documents
+from ruleloom.llm.soft_mix import mix_documents
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Failing lines go, and with them documents that fail the base rules or lose too much text."""
+    return clean_documents(docs)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of near-duplicates (five-word shingles, similarity 0.8) the smallest doc_id stays."""
+    return drop_near_duplicates(docs, words=5, percent=80)
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Secrets are masked; no document goes."""
+    return redact_documents(docs)
+
+
+def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents come as often as their rates say, so that domain tokens meet their targets."""
+    return mix_documents(docs, table(spark, sf_dir, "labels"))
+
+
+def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of documents with the sequence and the place in it that they are packed into."""
+    return pack_documents(docs)
+
+
+STAGES = [
+    ("quality", quality),
+    ("near_duplicates", near_duplicates),
+    ("secrets", secrets),
+    ("mixing", mixing),
+    ("packing", packing),
+]
 #: The stages' signatures, statistics and packing plans can't be written in SQL; tests hold them against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Applies the stages to documents; each result is written and read again, which cuts lineage."""
-    from ruleloom.llm.common import table, written
-
     docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
         docs = written(stage(spark, docs, sf_dir), f"stage-{name}")
