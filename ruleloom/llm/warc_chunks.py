@@ -1,16 +1,19 @@
 """WARC archives written and read as a table of chunks.
 
 A payload travels as rows (record, chunk number, bytes) of at most CHUNK bytes; writers and readers hold one chunk at a
-time and carry the digest along, so no record is ever whole in their memory. A file holds the records of one task; it
+time and carry the digest along, so no record is ever whole in their memory. Each record is a gzip member of its own, as
+usual for WARC. A file holds the records of one task; it
 is written under a name of its own attempt, and only the table of finished files tells readers where to look, so lost
 or repeated tasks leave nothing behind that is read.
 """
 
 from __future__ import annotations
 
+import gzip
 import hashlib
 import os
 import uuid
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -102,7 +105,7 @@ def write_archives(pages: DataFrame, folder: str) -> DataFrame:
     rows = told.select("page_id", "url", "digest", "n_bytes", "refers_to", F.explode(bound(payload, lambda p: payload_chunks(p))).alias("c")).select("page_id", "url", "digest", "n_bytes", "refers_to", "c.*")
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out, path, records, written = None, f"{folder}/{uuid.uuid4().hex}.warc", 0, 0
+        out, path, records, written = None, f"{folder}/{uuid.uuid4().hex}.warc.gz", 0, 0
         try:
             for batch in batches:
                 out = out or (_open(path, "wb") if batch.num_rows else None)
@@ -111,13 +114,14 @@ def write_archives(pages: DataFrame, folder: str) -> DataFrame:
                 pieces = batch.column("bytes")
                 for i, (chunk, n) in enumerate(zip(chunks, of, strict=True)):
                     if chunk == 0:
-                        written += out.write(_header(heads.slice(i, 1).to_pylist()[0]))
+                        member = zlib.compressobj(1, zlib.DEFLATED, 31)
+                        written += out.write(member.compress(_header(heads.slice(i, 1).to_pylist()[0])))
                         records += 1
                     piece = pieces[i].as_buffer()
                     if piece.size:
-                        written += out.write(piece)
+                        written += out.write(member.compress(piece))
                     if chunk + 1 == n:
-                        written += out.write(b"\r\n\r\n")
+                        written += out.write(member.compress(b"\r\n\r\n") + member.flush())
         finally:
             if out:
                 out.close()
@@ -187,7 +191,7 @@ class _Stream:
 
 
 def chunk_rows(path: str, size: int, with_bytes: bool) -> Iterator[tuple]:
-    with _open(path, "rb") as file:
+    with _open(path, "rb") as raw, gzip.GzipFile(fileobj=raw) as file:
         stream = _Stream(file)
         while (line := stream.line()) is not None:
             if line != VERSION:
