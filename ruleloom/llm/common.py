@@ -5,6 +5,8 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,6 +28,8 @@ def shared_folder(spark: SparkSession) -> str:
     return folder.rstrip("/")
 
 
+#: Rows of an Arrow batch where rows hold whole texts.
+TEXT_ROWS = 1000
 _made: list[tuple[SparkSession, str]] = []
 
 
@@ -52,13 +56,28 @@ def drop_folder(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+@contextmanager
+def batches_of(spark: SparkSession, rows: int | None) -> Iterator[None]:
+    """At most so many rows in an Arrow batch of what runs inside; the session's own setting comes back afterwards."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = int(spark.conf.get(name))
+    if rows and not 0 < before <= rows:
+        spark.conf.set(name, rows)
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 class Table:
     """A written intermediate table: cuts lineage, survives lost executors, can be dropped early."""
 
-    def __init__(self, df: DataFrame, label: str):
+    def __init__(self, df: DataFrame, label: str, batch: int | None = None):
+        """batch: rows of an Arrow batch at most while the table is made; for rows that hold whole texts."""
         self.spark = df.sparkSession
         self.path = scratch_path(self.spark, label)
-        df.write.option("compression", "zstd").parquet(self.path)
+        with batches_of(self.spark, batch):
+            df.write.option("compression", "zstd").parquet(self.path)
         self.df = self.spark.read.schema(df.schema).parquet(self.path)
 
     def drop(self) -> None:

@@ -4,9 +4,10 @@ Each permutation gives two signature values, the least and the greatest image of
 half as many hash evaluations. Bands are cut from the minima and from the maxima. Two texts of similarity 0.8 miss all
 48 bands of 6 rows with a chance of 5e-7, more similar ones far less often.
 
-Buckets never turn into all their pairs. Texts of a bucket are first compared with a few centers (stars), hits merge
-components, and only pairs of a bucket that are still in different components are compared one by one. So every pair
-of a shared bucket is either confirmed, refuted on full sets, or already connected.
+Buckets never turn into rows for their pairs. Texts whose buckets hang together form a group, and a group is compared
+on full sets inside a task, which hands on a tree of what it linked. Large groups are first compared with a few centers
+(stars); only texts that are still in different components then meet, tile by tile. So every pair of a shared bucket is
+confirmed, refuted on full sets, or already connected.
 """
 
 from __future__ import annotations
@@ -15,17 +16,19 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import Table
+from .common import TEXT_ROWS, Table
 from .components import components
 from .shingles import mix, shingle_set, text_buffers, word_hashes
 
 BANDS, ROWS = 48, 6
-#: Rounds of comparisons with centers before the rest is compared pair by pair; centers tried per text and round.
-STAR_ROUNDS, CENTERS = 3, 2
+#: Rounds of comparisons with centers before the rest of a large group meets, and centers tried per text and round. A
+#: round more merges more of a very large group, at the price of a dozen jobs.
+STAR_ROUNDS, CENTERS = 1, 2
 
 
 class MinMax:
@@ -118,7 +121,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
     get no component and are kept. Other columns of docs are not read.
     """
     rows_in = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"))
-    signed = Table(signatures(rows_in, words, bands, rows), "signatures").df
+    signed = Table(signatures(rows_in, words, bands, rows), "signatures", TEXT_ROWS).df
     sets = signed.filter("n > 0 AND id IS NOT NULL")
     classes = sets.groupBy("d1", "d2", "n").agg(F.min("id").alias("rep"))
     member = sets.select("id", "d1", "d2", "n").join(classes, ["d1", "d2", "n"]).select("id", "rep").filter("id <> rep").distinct()
@@ -144,22 +147,147 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
 
 
 def linked_edges(buckets: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
-    """Edges (a, b) between linked texts of shared buckets that connect all that links connect."""
+    """Edges (a, b) between linked texts that connect all that links of texts in shared buckets connect.
+
+    Texts fall into groups, the components of the buckets. A group of up to TILE texts is compared whole in one place.
+    Larger ones are first compared with a few centers, which merges most of them, and what is left, texts of different
+    components, meets tile by tile.
+    """
+    least = buckets.groupBy("key").agg(F.min("id").alias("lo"))
+    hung = buckets.select("key", "id").join(least, "key").filter("id <> lo").select(F.col("id").alias("a"), F.col("lo").alias("b")).distinct()
+    groups = Table(components(hung).withColumnRenamed("root", "grp"), "groups").df
+    large = Table(groups.groupBy("grp").agg(F.count(F.lit(1)).alias("size")).filter(F.col("size") > TILE).select("grp"), "large").df
+    small = groups.join(large, "grp", "left_anti")
+    found = small_groups(texts.join(small, "id"), words, percent)
+    if large.isEmpty():
+        return Table(found, "links", TEXT_ROWS).df
+    held = groups.join(large, "grp", "left_semi")
+    own = Table(buckets.join(held, "id"), "large-buckets").df
+    inside = Table(texts.join(held, "id"), "large-texts").df
+    hits = star_links(own, inside.select("id", "text"), words, percent)
+    rooted = held.join(components(hits), "id", "left").withColumn("root", F.coalesce("root", "id"))
+    rest = tiles(inside.join(rooted.select("id", "root"), "id"), rooted, words, percent)
+    return Table(found.unionByName(hits).unionByName(rest), "links", TEXT_ROWS).df
+
+
+#: Texts that are compared with each other in one place, and texts that a task holds at once.
+TILE, AT_ONCE = 256, 1024
+
+
+def forest(sets: list[np.ndarray], first: int, percent: int, label: np.ndarray) -> np.ndarray:
+    """Merges labels of linked sets. first: how many sets are on the left; right ones are met by left ones only, or, if
+    all are on the left, every set by every other. Common shingles are counted by products of 0/1 matrices."""
+    n = np.array([len(s) for s in sets], dtype=np.int64)
+    values, of = np.concatenate(sets), np.repeat(np.arange(len(sets)), n)
+    _, column, count = np.unique(values, return_inverse=True, return_counts=True)
+    keep = count[column] > 1
+    column, of = np.unique(column[keep], return_inverse=True)[1], of[keep]
+    right = slice(0, len(sets)) if first == len(sets) else slice(first, len(sets))
+    both = np.zeros((first, right.stop - right.start), dtype=np.float32)
+    order = np.argsort(column, kind="stable")
+    column, of = column[order], of[order]
+    for lo in range(0, int(column[-1]) + 1 if len(column) else 0, 4096):
+        a, b = np.searchsorted(column, (lo, lo + 4096))
+        block = np.zeros((len(sets), min(4096, int(column[-1]) + 1 - lo)), dtype=np.float32)
+        block[of[a:b], column[a:b] - lo] = 1
+        both += block[:first] @ block[right].T
+    hit = (both > 0) & (100 * both >= percent * (n[:first, None] + n[None, right] - both))
+    while True:
+        apart = hit & (label[:first, None] != label[None, right])
+        if not apart.any():
+            return label
+        i, j = divmod(int(apart.argmax()), apart.shape[1])
+        x, y = label[i], label[right.start + j]
+        label[label == max(x, y)] = min(x, y)
+
+
+def _sets(column: pa.Array, words: int) -> list[np.ndarray]:
+    return [shingle_set(w, words) for w in word_hashes(*text_buffers(column))]
+
+
+def small_groups(rows: DataFrame, words: int, percent: int) -> DataFrame:
+    """Tree edges of the links inside each group of rows (id, text, grp); a task takes whole groups, some at a time."""
+
+    def solve(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        part = pa.Table.from_batches(held)
+        ids, grp = part.column("id").to_numpy(), part.column("grp").to_numpy()
+        sets = _sets(part.column("text"), words)
+        cuts = np.flatnonzero(np.concatenate([[True], grp[1:] != grp[:-1], [True]]))
+        a, b = [], []
+        for lo, hi in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            label = forest(sets[lo:hi], hi - lo, percent, np.arange(hi - lo))
+            some = np.flatnonzero(label != np.arange(hi - lo))
+            a.append(ids[lo:hi][some]), b.append(ids[lo:hi][label[some]])
+        yield pa.RecordBatch.from_pydict({"a": pa.array(np.concatenate(a)), "b": pa.array(np.concatenate(b))})
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        size = 0
+        with np.errstate(over="ignore"):
+            for batch in batches:
+                if size >= AT_ONCE and batch.num_rows:
+                    other = np.flatnonzero(batch.column("grp").to_numpy() != held[-1].column("grp")[-1].as_py())
+                    if len(other):
+                        yield from solve([*held, batch.slice(0, int(other[0]))])
+                        batch, held, size = batch.slice(int(other[0])), [], 0
+                if batch.num_rows:
+                    held.append(batch)
+                    size += batch.num_rows
+            if held:
+                yield from solve(held)
+
+    return rows.select("id", "text", "grp").repartition(F.col("grp")).sortWithinPartitions("grp", "id").mapInArrow(run, "a long, b long")
+
+
+def tiles(rows: DataFrame, rooted: DataFrame, words: int, percent: int) -> DataFrame:
+    """Tree edges of the links between texts of different components of a large group; rows (id, text, grp, root).
+
+    Components of TILE texts and more are cut into blocks of their own, the others share blocks; two blocks of one
+    component are never met.
+    """
+    counts = rooted.groupBy("grp", "root").agg(F.count(F.lit(1)).alias("size"))
+    home = F.when(F.col("size") >= TILE, F.col("root")).otherwise(F.lit(-1).cast("long"))
+    pools = counts.groupBy("grp", home.alias("home")).agg(F.ceil(F.sum("size") / TILE).cast("int").alias("n"), (home == -1).alias("pool"))
+    pools = pools.select("grp", "home", "pool", "n", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("blk"))
+    left = pools.select("grp", F.col("home").alias("h_a"), F.col("blk").alias("b_a"), "pool")
+    right = pools.select("grp", F.col("home").alias("h_b"), F.col("blk").alias("b_b"))
+    ordered = F.struct("h_a", "b_a") <= F.struct("h_b", "b_b")
+    meets = left.join(right, "grp").filter(ordered & (F.col("pool") | (F.col("h_a") != F.col("h_b"))))
+    meets = Table(meets.select("grp", "h_a", "b_a", "h_b", "b_b"), "meets").df
+    sized = rows.join(counts, ["grp", "root"]).join(pools.select("grp", "home", "n").distinct().withColumnRenamed("grp", "g"), (F.col("grp") == F.col("g")) & (home == F.col("home")))
+    dealt = sized.select("grp", "home", F.pmod(F.xxhash64("id"), F.col("n")).cast("int").alias("blk"), "id", "root", "text")
+    tile = ["grp", "h_a", "b_a", "h_b", "b_b"]
+    one = dealt.join(meets, (meets["grp"] == dealt["grp"]) & (F.col("home") == F.col("h_a")) & (F.col("blk") == F.col("b_a")))
+    two = dealt.join(meets, (meets["grp"] == dealt["grp"]) & (F.col("home") == F.col("h_b")) & (F.col("blk") == F.col("b_b"))).filter("h_a <> h_b OR b_a <> b_b")
+    sides = one.select(*[meets[c] for c in tile], "id", "root", "text", F.lit(0).alias("side")).unionByName(two.select(*[meets[c] for c in tile], "id", "root", "text", F.lit(1).alias("side")))
+
+    def meet(part: pa.Table) -> pa.Table:
+        part = part.take(pc.sort_indices(part, sort_keys=[("side", "ascending"), ("id", "ascending")]))
+        ids = part.column("id").to_numpy()
+        with np.errstate(over="ignore"):
+            sets = _sets(part.column("text"), words)
+            first = int((part.column("side").to_numpy() == 0).sum())
+            label = np.unique(part.column("root").to_numpy(), return_inverse=True)[1]
+            heads = np.unique(label, return_index=True)[1]
+            after = forest(sets, first, percent, label.copy()) if 0 < first else label
+        some = np.flatnonzero(after != label)
+        return pa.table({"a": pa.array(ids[some]), "b": pa.array(ids[heads[after[some]]])})
+
+    return sides.groupBy(*tile).applyInArrow(meet, "a long, b long")
+
+
+def star_links(buckets: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
+    """Links of texts with centers of their buckets, rounds with other centers for what is not merged yet."""
     tried, found = None, None
-    for turn in range(STAR_ROUNDS + 1):
-        open_rows = _unmerged(buckets, found)
-        pairs = _star_pairs(open_rows, turn, percent) if turn < STAR_ROUNDS else _rest_pairs(open_rows, percent)
+    for turn in range(STAR_ROUNDS):
+        pairs = _star_pairs(_unmerged(buckets, found), turn, percent)
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
         asked = Table(pairs, "pairs").df
-        if asked.isEmpty():
-            if turn < STAR_ROUNDS:
-                continue
-            break
-        hits = Table(confirmed(asked, texts, words, percent), "links").df
+        hits = Table(confirmed(asked, texts, words, percent), "links", TEXT_ROWS).df
         tried = asked if tried is None else tried.unionByName(asked)
         found = hits if found is None else found.unionByName(hits)
-    return found if found is not None else buckets.select(F.col("id").alias("a"), F.col("id").alias("b")).limit(0)
+    return found
 
 
 def _unmerged(buckets: DataFrame, found: DataFrame | None) -> DataFrame:
@@ -171,14 +299,15 @@ def _unmerged(buckets: DataFrame, found: DataFrame | None) -> DataFrame:
     return Table(rooted.join(mixed, "key"), "mixed").df
 
 
-def _alike(percent: int):
-    return 100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b")
-
-
 def _star_pairs(rows: DataFrame, turn: int, percent: int) -> DataFrame:
-    """Each text with the centers it shares most buckets with; a bucket's center changes from round to round."""
-    pick = F.struct(F.lit(0).cast("long") if turn == 0 else F.xxhash64(F.lit(turn), "id"), "id", "n", "root")
-    centers = rows.groupBy("key").agg(F.min(pick).alias("c")).select("key", F.col("c.id").alias("c"), F.col("c.n").alias("c_n"), F.col("c.root").alias("c_root"))
+    """Each text with the centers it shares most buckets with. A bucket's center is its text in most crowded buckets,
+    later a text drawn anew in each round."""
+    if turn == 0:
+        rows = rows.join(rows.groupBy("id").agg((-F.count(F.lit(1))).alias("at")), "id")
+    else:
+        rows = rows.withColumn("at", F.xxhash64(F.lit(turn), "id"))
+    centers = rows.groupBy("key").agg(F.min(F.struct("at", "id", "n", "root")).alias("c"))
+    centers = centers.select("key", F.col("c.id").alias("c"), F.col("c.n").alias("c_n"), F.col("c.root").alias("c_root"))
     met = rows.join(centers, "key").filter("root <> c_root")
     shared = met.select("id", "n", "c", "c_n").groupBy("id", "n", "c", "c_n").agg(F.count(F.lit(1)).alias("times"))
     shared = shared.filter(100 * F.least("n", "c_n") >= percent * F.greatest("n", "c_n"))
@@ -187,13 +316,6 @@ def _star_pairs(rows: DataFrame, turn: int, percent: int) -> DataFrame:
     return top.select(F.least("id", "c").alias("a"), F.greatest("id", "c").alias("b")).distinct()
 
 
-def _rest_pairs(rows: DataFrame, percent: int) -> DataFrame:
-    """All pairs of a bucket in different components."""
-    left = rows.select("key", F.col("id").alias("a"), F.col("n").alias("n_a"), F.col("root").alias("r_a"))
-    right = rows.select("key", F.col("id").alias("b"), F.col("n").alias("n_b"), F.col("root").alias("r_b"))
-    return left.join(right, "key").filter((F.col("a") < F.col("b")) & (F.col("r_a") != F.col("r_b")) & _alike(percent)).select("a", "b").distinct()
-
-
 def drop_near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """docs without the documents of a near-duplicate group other than its smallest doc_id; all columns stay.
 

@@ -3,6 +3,7 @@ import re
 
 import pytest
 
+from ruleloom.llm import minmax_hash
 from ruleloom.llm.minmax_hash import drop_near_duplicates, near_duplicates
 
 
@@ -44,8 +45,9 @@ def planted():
     return rows
 
 
-@pytest.mark.parametrize("words", [4, 5])
-def test_against_brute_force(spark, words):
+@pytest.mark.parametrize(("words", "tile"), [(4, 256), (5, 256), (4, 4), (4, 16)])
+def test_against_brute_force(spark, monkeypatch, words, tile):
+    monkeypatch.setattr(minmax_hash, "TILE", tile)
     rows = planted()
     df = spark.createDataFrame(rows + rows[:3], "doc_id long, text string").selectExpr("*", "1 as id", "2 as n")
     out = near_duplicates(df, words=words).collect()
