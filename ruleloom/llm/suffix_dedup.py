@@ -20,12 +20,13 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Table, ranked, text_or_empty
+from .common import TEXT_ROWS, Table, ranked, text_or_empty
 from .shingles import BYTE_CODES, mix, powers, text_buffers
 
 #: Window and anchor lengths in bytes; positions handled at once; suffix depth of the quicksort.
 WINDOW, ANCHOR = 100, 32
 CHUNK = 1 << 18
+PORTION = 8 << 20
 SHALLOW = 48
 POSITION_BITS = 20
 
@@ -274,19 +275,30 @@ def _batch(columns: list[np.ndarray], schema: str) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c.view(np.int64) if c.dtype == np.uint64 else c).cast(k) for c, k in zip(columns, kinds, strict=True)], names)
 
 
+def portions(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Bytes, offsets and ids of runs of rows with some PORTION bytes of text, one row at least."""
+    for batch in batches:
+        data, offsets = text_buffers(batch.column("text"))
+        ids = batch.column("id").to_numpy(zero_copy_only=False)
+        at = 0
+        while at < len(ids):
+            end = max(at + 1, int(np.searchsorted(offsets, offsets[at] + PORTION, side="right")) - 1)
+            yield data, offsets[at : end + 1], ids[at:end]
+            at = end
+
+
 def occurrences(docs: DataFrame, window: int, anchor: int) -> DataFrame:
     """Anchor occurrences of texts (id, text), and removals. One row for each run of windows that no earlier row of the
-    same batch repeats; runs that one does repeat come out as removals: lo = -1, a = first byte, digest = length."""
+    same portion repeats; runs that one does repeat come out as removals: lo = -1, a = first byte, digest = length."""
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         with np.errstate(over="ignore"):
-            for batch in batches:
-                data, offsets = text_buffers(batch.column("text"))
+            for data, offsets, own in portions(batches):
                 parts = list(anchors_of(data, offsets, window, anchor))
                 if not parts:
                     continue
                 t, a, s, e, h, d = (np.concatenate(x) for x in zip(*parts, strict=True))
-                ids = batch.column("id").to_numpy(zero_copy_only=False)[t]
+                ids = own[t]
                 lo, hi = a - e, a - s
                 key = mix(h ^ (lo.astype(np.uint64) << np.uint64(8)) ^ hi.astype(np.uint64)) + d
                 by = np.argsort(key, kind="stable")
@@ -508,7 +520,7 @@ def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", wi
     once for each row; other texts under the same doc_id come in the order of their hash; a null doc_id comes first.
     """
     rows = keyed(docs, key, text)
-    found = Table(findings(occurrences(rows, window, anchor), window), "repeats").df
+    found = Table(findings(occurrences(rows, window, anchor), window), "repeats", 2 * TEXT_ROWS).df
     contexts = found.filter("kind = 1").select("key", "id", "a", "lo", "hi")
     whole = found.filter("kind = 0").select("id", F.col("a").alias("start"), F.col("hi").alias("n"))
     hot = contexts.groupBy("key").count().filter(F.col("count") > HOT).select("key")
@@ -520,6 +532,7 @@ def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", wi
         cuts = Table(cuts, "contexts").df
         hot = Table(hot, "hot").df
         more = sorted_repeats(cuts.join(hot, "key", "left_anti"), window).unionByName(hashed_repeats(cuts.join(hot, "key", "left_semi"), window))
+    more = Table(more, "removals", 2 * TEXT_ROWS).df
     removals = whole.unionByName(more).groupBy("id").agg(F.collect_list(F.struct("start", "n")).alias("gone"))
 
     def strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
