@@ -296,11 +296,11 @@ def warnings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classes.join(true, "class", "left").join(false, "class", "left").na.fill(0)
 
 
-def unpaired(spark: SparkSession, sf_dir: str, opens: str = "click", closes: str = "purchase") -> DataFrame:
-    """Users with an opening event and no closing one: resources that are not released."""
-    events = spark.read.parquet(f"{sf_dir}/events.parquet")
-    of = lambda kind: events.filter(F.col("event_type") == kind).select("user_id").distinct()
-    return of(opens).join(of(closes), "user_id", "left_anti")
+def unpaired(spark: SparkSession, sf_dir: str, opens: str = "signup", closes: str = "purchase") -> DataFrame:
+    """Users and days with an opening event and no closing one: resources that are not released."""
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("day", F.col("ts").cast("date"))
+    of = lambda kind: events.filter(F.col("event_type") == kind).select("user_id", "day").distinct()
+    return of(opens).join(of(closes), ["user_id", "day"], "left_anti")
 
 
 # --- taint on the other tables

@@ -149,4 +149,9 @@ _add(
     """SELECT doc_id FROM labels WHERE toxic = 1 UNION
 SELECT d.doc_id FROM documents d WHERE md5(d.text) IN (SELECT md5(text) FROM documents JOIN labels USING (doc_id) WHERE toxic = 1)""",
 )
-_add("unpaired_resource", clients.unpaired, "SELECT DISTINCT user_id FROM events WHERE event_type = 'click' AND user_id NOT IN (SELECT user_id FROM events WHERE event_type = 'purchase')")
+_add(
+    "unpaired_resource",
+    clients.unpaired,
+    """SELECT DISTINCT user_id, CAST(ts AS DATE) AS day FROM events WHERE event_type = 'signup'
+EXCEPT SELECT user_id, CAST(ts AS DATE) FROM events WHERE event_type = 'purchase'""",
+)

@@ -91,17 +91,23 @@ paths AS (
   UNION SELECT caller_ctx, r.var, callee_ctx, v.var FROM ctx_call k JOIN call_result r ON r.b = k.b JOIN return_var v ON v.m = callee
 )"""
 
+#: On the cloned program the rules are the same; a variable in a context is one number, variable * 4096 + context.
 CS = """
-pc(kind, c, a, f, b) USING KEY (kind, c, a, f, b) AS (
-  SELECT 'v', unnest(range(n)), var, '', obj FROM alloc JOIN method_ctx ON m = var // 8
+c_alloc AS MATERIALIZED (SELECT var * 4096 + unnest(range(n)) AS var, obj FROM alloc JOIN method_ctx ON m = var // 8
+), c_copies AS MATERIALIZED (SELECT dst * 4096 + tc AS dst, src * 4096 + sc AS src FROM ctx_copy
+), every_ctx AS MATERIALIZED (SELECT m, unnest(range(n)) AS ctx FROM method_ctx
+), c_store AS MATERIALIZED (SELECT base * 4096 + ctx AS base, field, src * 4096 + ctx AS src FROM field_store JOIN every_ctx ON m = base // 8
+), c_load AS MATERIALIZED (SELECT dst * 4096 + ctx AS dst, field, base * 4096 + ctx AS base FROM field_load JOIN every_ctx ON m = base // 8
+), pc(kind, a, f, b) USING KEY (kind, a, f, b) AS (
+  SELECT 'v', var, '', obj FROM c_alloc
   UNION
-  (SELECT 'v', c.tc, c.dst, '', p.b FROM recurring.pc p JOIN ctx_copy c ON p.kind = 'v' AND c.src = p.a AND c.sc = p.c
+  (SELECT 'v', c.dst, '', p.b FROM recurring.pc p JOIN c_copies c ON p.kind = 'v' AND c.src = p.a
   UNION
-  SELECT 'h', 0, x.b, s.field, y.b FROM recurring.pc x JOIN field_store s ON x.kind = 'v' AND s.base = x.a JOIN recurring.pc y ON y.kind = 'v' AND y.a = s.src AND y.c = x.c
+  SELECT 'h', x.b, s.field, y.b FROM recurring.pc x JOIN c_store s ON x.kind = 'v' AND s.base = x.a JOIN recurring.pc y ON y.kind = 'v' AND y.a = s.src
   UNION
-  SELECT 'v', x.c, l.dst, '', h.b FROM recurring.pc x JOIN field_load l ON x.kind = 'v' AND l.base = x.a JOIN recurring.pc h ON h.kind = 'h' AND h.a = x.b AND h.f = l.field
-  EXCEPT SELECT kind, c, a, f, b FROM recurring.pc)
-), ctx_points_to AS MATERIALIZED (SELECT c AS ctx, a AS var, b AS obj FROM pc WHERE kind = 'v'
+  SELECT 'v', l.dst, '', h.b FROM recurring.pc x JOIN c_load l ON x.kind = 'v' AND l.base = x.a JOIN recurring.pc h ON h.kind = 'h' AND h.a = x.b AND h.f = l.field
+  EXCEPT SELECT kind, a, f, b FROM recurring.pc)
+), ctx_points_to AS MATERIALIZED (SELECT a % 4096 AS ctx, a // 4096 AS var, b AS obj FROM pc WHERE kind = 'v'
 ), ctx_heap AS MATERIALIZED (SELECT a AS obj, f AS field, b AS target FROM pc WHERE kind = 'h')"""
 
 
