@@ -88,16 +88,21 @@ def upper_tail(z: Column) -> Column:
     return F.greatest(F.when(z >= 0, two_sided(z) / 2).otherwise(1 - two_sided(z) / 2), F.lit(1e-300))
 
 
-def randomness(symbols: Column, alphabet: str) -> Column:
+def randomness(text: Column, alphabet: Column) -> Column:
     """Combined p-value of the battery for a string over the alphabet; 1 where nothing can be tested."""
-    k = len(alphabet)
 
-    def tests(x: Column) -> Column:
+    def tests(a: Column) -> Column:
+        x = F.transform(F.regexp_extract_all(text, F.lit("(?s)."), F.lit(0)), lambda c: F.instr(a, c) - 1)
+        return bound(F.struct(x.alias("x"), F.length(a).alias("k")), moments)
+
+    def moments(s: Column) -> Column:
+        x, k = s["x"], s["k"]
         n = F.size(x).cast("double")
-        counts = F.transform(F.sequence(F.lit(0), F.lit(k - 1)), lambda s: F.size(F.filter(x, lambda i: i == s)).cast("double"))
+        counts = F.transform(F.sequence(F.lit(0), k - 1), lambda s: F.size(F.filter(x, lambda i: i == s)).cast("double"))
         chi = F.aggregate(counts, F.lit(0.0), lambda a, c: a + c * c) * k / n - n
-        chi_z = (F.pow(F.greatest(chi, F.lit(1e-9)) / (k - 1), F.lit(1 / 3)) - (1 - 2 / (9 * (k - 1)))) / math.sqrt(2 / (9 * (k - 1)))
-        high = F.transform(x, lambda i: (i >= k // 2).cast("int"))
+        var = 2.0 / (9.0 * (k - 1))
+        chi_z = (F.pow(F.greatest(chi, F.lit(1e-9)) / (k - 1), F.lit(1 / 3)) - (1 - var)) / F.sqrt(var)
+        high = F.transform(x, lambda i: (2 * i >= k).cast("int"))
         n1 = F.aggregate(high, F.lit(0.0), lambda a, h: a + h)
         mean = F.aggregate(x, F.lit(0.0), lambda a, i: a + i) / n
         return bound(
@@ -120,23 +125,19 @@ def randomness(symbols: Column, alphabet: str) -> Column:
         half = -(F.log(upper_tail(v["chi"])) + F.log(runs_p) + F.log(serial_p))
         return F.exp(-half) * (1 + half + half * half / 2)
 
-    places = F.transform(symbols, lambda c: F.instr(F.lit(alphabet), c) - 1)
-    return F.when(F.size(symbols) < 2, F.lit(1.0)).otherwise(bound(places, tests))
+    return F.when(F.length(text) < 2, F.lit(1.0)).otherwise(bound(alphabet, tests))
 
 
 def encoding_p(run: Column) -> Column:
     """Combined p-value over the smallest alphabet that holds the run, null if none does or it has no letter or digit."""
-    body = F.regexp_replace(run, "=+$", "")
-    symbols = lambda s: F.regexp_extract_all(s, F.lit("(?s)."), F.lit(0))
 
     def infer(s: Column) -> Column:
-        out = F.lit(None).cast("double")
+        out = F.lit(None).cast("string")
         for _, alphabet in reversed(ALPHABETS):
-            allowed = "[" + alphabet.replace("-", "\\-") + "]+"
-            out = F.when(s.rlike(f"^{allowed}$"), randomness(symbols(s), alphabet)).otherwise(out)
-        return F.when(s.rlike("[0-9]") & s.rlike("[A-Za-z]"), out)
+            out = F.when(s.rlike("^[" + alphabet.replace("-", "\\-") + "]+$"), alphabet).otherwise(out)
+        return bound(out, lambda a: F.when(a.isNotNull() & s.rlike("[0-9]") & s.rlike("[A-Za-z]"), randomness(s, a)))
 
-    return bound(body, infer)
+    return bound(F.regexp_replace(run, "=+$", ""), infer)
 
 
 def random_candidates(text: Column, base: Column) -> Column:
