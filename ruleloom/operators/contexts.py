@@ -110,21 +110,20 @@ def number_contexts(calls: DataFrame, cap: int | None = None, roots: DataFrame |
         rounds += 1
         add = outer.join(fresh.df.withColumnRenamed("to", "from"), "from").groupBy("to").agg(F.count(F.lit(1)).alias("c"), F.sum("n").cast(COUNT).alias("s"))
         nxt = held.df.join(add, "to", "left").select("to", (F.col("got") + F.coalesce("c", F.lit(0))).alias("got"), (F.col("sum") + F.coalesce("s", F.lit(0).cast(COUNT))).cast(COUNT).alias("sum"), (F.coalesce("c", F.lit(0)) > 0).alias("hit"))
-        nxt = Written(nxt, "held")
-        ready = nxt.df.filter("hit").join(state.select("to", "waits"), "to").filter("got = waits").select("to", bound(F.col("sum")).cast(COUNT).alias("n"))
-        held.drop()
-        held = Written(nxt.df.drop("hit"), "held")
+        before, held = held, Written(nxt, "held")
+        before.drop()
+        ready = held.df.filter("hit").join(state.select("to", "waits"), "to").filter("got = waits").select("to", bound(F.col("sum")).cast(COUNT).alias("n"))
         fresh = Written(ready, "done")
         parts.append(fresh.df)
     counts = parts[0]
     for df in parts[1:]:
         counts = counts.unionByName(df)
     counts = Written(counts, "counts").df
-    before = Window.partitionBy("to").orderBy("b", "caller", "callee").rowsBetween(Window.unboundedPreceding, -1)
+    earlier = Window.partitionBy("to").orderBy("b", "caller", "callee").rowsBetween(Window.unboundedPreceding, -1)
     numbered = (
         outer.join(counts.withColumnRenamed("to", "from"), "from")
         .join(state.select("to", "root"), "to")
-        .withColumn("offset", (F.col("root") + F.coalesce(F.sum("n").over(before), F.lit(0))).cast(COUNT))
+        .withColumn("offset", (F.col("root") + F.coalesce(F.sum("n").over(earlier), F.lit(0))).cast(COUNT))
         .select("b", "caller", "callee", "offset", "n", F.lit(False).alias("inside"))
     )
     if cap is not None:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-MODULES = ("facts", "pointers", "clients", "diagrams", "patterns", "measures", "streams")
+MODULES = ("facts", "pointers", "clients", "diagrams", "patterns", "measures", "streams", "extras")
 
 
 def _all(attribute: str) -> dict:

@@ -58,8 +58,9 @@ def test_small_cycles_nest_inside_large_ones():
     stratum = stratify(heap_program())[0]
     loop = nest(stratum)
     assert loop.depth() >= 2 and len(loop.rules()) == 3
-    inner = next(p for p in loop.parts if isinstance(p, Loop))
-    assert [r.atoms[0].relation for r in inner.rules()] == ["copy_edge"]
+    while any(isinstance(p, Loop) for p in loop.parts):
+        loop = next(p for p in loop.parts if isinstance(p, Loop))
+    assert [r.atoms[0].relation for r in loop.rules()] == ["copy_edge"]
 
 
 def test_passes_fuse_and_clean():
