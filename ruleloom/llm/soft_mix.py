@@ -107,8 +107,8 @@ def copies(rate: Column, key: Column) -> Column:
     return F.floor(rate + (F.pmod(F.xxhash64(F.lit(9), key), F.lit(1 << 20)) + 0.5) / float(1 << 20)).cast("long")
 
 
-def mixed(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None, training_rows: int = TRAINING_ROWS) -> DataFrame:
-    """docs plus n_tokens, p_<domain>, rate and n_copies in a struct column `mix`.
+def mixed(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None, training_rows: int = TRAINING_ROWS, keep: list[str] | None = None) -> DataFrame:
+    """The columns `keep` of docs, by default all, plus n_tokens, p_<domain>, rate and n_copies in a struct column `mix`.
 
     Tokens are words. Null and empty texts have none, and the priors as posterior; they get a rate like any other.
     Repeated rows are weighed each. Labels of unknown documents are ignored, and without labels all rates stay 1 unless
@@ -116,7 +116,7 @@ def mixed(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None =
     """
     targets = targets or TARGETS
     model, priors = fit_classifier(docs, labels, training_rows)
-    names = {c: f"_in{i}" for i, c in enumerate(docs.columns)}
+    names = {c: f"_in{i}" for i, c in enumerate(keep or docs.columns)}
     scored = with_posteriors(docs.select("*", *[F.col(c).alias(v) for c, v in names.items()]), model, priors)
     scored = scored.select(*names.values(), word_count(text_or_empty()).alias("n_tokens"), *[F.get("_post", F.lit(i)).alias(f"p_{d}") for i, d in enumerate(DOMAINS)])
     members = Table(scored, "members").df
@@ -127,7 +127,7 @@ def mixed(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None =
 
 def mix_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, tokens, posteriors, rate and copies of each row of docs."""
-    return mixed(docs.select("doc_id", "text"), labels).select("doc_id", "mix.*")
+    return mixed(docs.select("doc_id", "text"), labels, keep=["doc_id"]).select("doc_id", "mix.*")
 
 
 def mix_documents(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None) -> DataFrame:
