@@ -8,6 +8,7 @@ exactly one version of a rule, and no total is shuffled again when nothing new i
 from __future__ import annotations
 
 import time
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -32,7 +33,7 @@ class Options:
     #: Rows of one relation beyond which evaluation stops with an error; None: no guard.
     max_rows: int | None = None
     #: Generations from which a relation is written anew as one.
-    compact_after: int = 16
+    compact_after: int = 8
 
 
 @dataclass
@@ -193,8 +194,9 @@ class Engine:
                     new |= self._loop(program, part, stratum)
                 else:
                     direct.setdefault(part.head.relation, []).append(part)
-            for rules in direct.values():
-                new |= self._apply(program, rules, stratum)
+            # heads of a round read what the round started with, so their jobs run side by side
+            for rules, found in zip(direct.values(), self._side_by_side(lambda rules: self._derive(program, rules, stratum), list(direct.values())), strict=True):
+                new |= self._commit(rules, found, stratum)
             any_new |= new
             if not new:
                 return any_new
@@ -207,12 +209,20 @@ class Engine:
             return [{}]
         return [{j: "delta" if j == i else "all" if j < i else "old" for j in inside} for i in inside]
 
+    def _side_by_side(self, f, items: list) -> list:
+        if len(items) < 2:
+            return [f(x) for x in items]
+        with ThreadPoolExecutor(len(items)) as pool:
+            return list(pool.map(f, items))
+
     def _apply(self, program: Program, rules: list[Rule], stratum: Stratum) -> bool:
         """Applies rules of one head to what is new for them; whether the head has grown."""
-        if not rules:
-            return False
+        return bool(rules) and self._commit(rules, self._derive(program, rules, stratum), stratum)
+
+    def _derive(self, program: Program, rules: list[Rule], stratum: Stratum) -> _Derived | None:
+        """New rows of the rules' head, written; changes nothing."""
         head = self.state[rules[0].head.relation]
-        frames = []
+        frames, trees = [], []
         began = time.time()
         marks = []
         for r in rules:
@@ -225,6 +235,8 @@ class Engine:
                 changed = next((i for i, v in versions.items() if v == "delta"), None)
                 if changed is not None and last[changed] == now[changed]:
                     continue
+                if any(v == "old" and not last[i] for i, v in versions.items()):
+                    continue
 
                 def scan(s: algebra.Scan, last=last, now=now) -> DataFrame:
                     state = self.state[s.relation]
@@ -232,15 +244,12 @@ class Engine:
                     got = state.slice(lo, min(hi, now.get(s.subgoal, hi)))
                     return state.empty if got is None else got
 
-                if any(v == "old" and not last[i] for i, v in versions.items()):
-                    continue
                 tree = algebra.optimise(algebra.to_ra(program, r, versions), set(self.options.passes))
-                self.trees.append(tree)
-                self.stats.applications += 1
+                trees.append(tree)
                 frames.append(algebra.lower(tree, scan, self.ready).select(*program.relations[r.head.relation].columns))
             marks += [((r, i), now[i]) for i in inside]
         if not frames:
-            return False
+            return None
         out = frames[0]
         for df in frames[1:]:
             out = out.unionByName(df)
@@ -248,9 +257,17 @@ class Engine:
         if head.rows:
             out = out.join(head.total(), out.columns, "left_anti")
         new = Written(out, rules[0].head.relation)
-        self.seen.update(marks)
+        return _Derived(new, marks, trees, time.time() - began)
+
+    def _commit(self, rules: list[Rule], found: _Derived | None, stratum: Stratum) -> bool:
+        if found is None:
+            return False
         name = rules[0].head.relation
-        self.stats.rule_seconds[name] = self.stats.rule_seconds.get(name, 0.0) + time.time() - began
+        head, new = self.state[name], found.table
+        self.seen.update(found.marks)
+        self.trees += found.trees
+        self.stats.applications += len(found.trees)
+        self.stats.rule_seconds[name] = self.stats.rule_seconds.get(name, 0.0) + found.seconds
         if not new.rows:
             new.drop()
             return False
@@ -263,6 +280,14 @@ class Engine:
         return True
 
 
+@dataclass
+class _Derived:
+    table: Written
+    marks: list[tuple[tuple[Rule, int], int]]
+    trees: list[algebra.Node]
+    seconds: float
+
+
 def solve(spark: SparkSession, program: Program | str, inputs: dict[str, DataFrame], options: Options | None = None, keep: set[str] | None = None) -> Result:
     return Engine(spark, program, options).run(inputs, keep)
 
