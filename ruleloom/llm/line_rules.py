@@ -149,7 +149,9 @@ def quality_rows(docs: DataFrame) -> DataFrame:
 
 def clean_documents(docs: DataFrame) -> DataFrame:
     """Kept documents with their failing lines removed, in the columns of docs; n_chars follows the text where present."""
-    good = with_quality(docs, keep_text=True).filter(F.col("quality.kept"))
+    # a generator between judging and filtering, or the optimizer would judge once for each of them
+    judged = with_quality(docs, keep_text=True).withColumn("quality", F.explode(F.array("quality")))
+    good = judged.filter(F.col("quality.kept"))
     out = {"text": F.col("quality.clean")}
     if "n_chars" in docs.columns:
         out["n_chars"] = F.length(F.col("quality.clean")).cast(docs.schema["n_chars"].dataType)
