@@ -1,7 +1,8 @@
 """Secret scan in DataFrame functions only: fixed patterns, and a randomness battery for strings they don't know.
 
-A candidate is a run of at least 20 characters of the base64 alphabets that mixes letters and digits and overlaps no
-pattern's span. Its encoding is the smallest alphabet that holds it. Three tests measure how far it is from uniform
+A candidate is a piece of at least 20 characters of a run over the base64 alphabets that mixes letters and digits. Runs
+are cut at the spans of patterns, at '=' but for closing ones, and where '+' or '/' meet '-' or '_' in the two ways that
+leave one alphabet; found pieces that overlap are told as one span. A candidate's encoding is the smallest alphabet that holds it. Three tests measure how far it is from uniform
 random symbols: chi-squared counts, runs about the middle of the alphabet, and lag-one serial correlation. Their
 p-values are combined by Fisher's method. Ordinary strings pile up at small values, random ones spread evenly; so, in
 each band of lengths, the cut is the least at which the estimated share of ordinary strings above it is at most `fdr`.
@@ -26,6 +27,8 @@ ASSIGN = (
 ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]{24,}"
 RUN = r"[A-Za-z0-9+/_=-]{20,}"
+PIECE, PIECE_64, PIECE_URL = (rf"[A-Za-z0-9{extra}]+(?:=+$)?" for extra in ("+/_-", "+/", "_-"))
+LEAST = 20
 ALPHABETS = (
     ("hex", "0123456789abcdef"),
     ("HEX", "0123456789ABCDEF"),
@@ -140,25 +143,77 @@ def encoding_p(run: Column) -> Column:
     return bound(F.regexp_replace(run, "=+$", ""), infer)
 
 
+def _cut(text: Column, spans: Column, pattern: str) -> Column:
+    """The pattern's matches inside each span, as spans of the text."""
+
+    def inside(s: Column) -> Column:
+        found = _places(F.substring(text, s["start"] + 1, s["end"] - s["start"]), pattern, 3, lambda m, part: F.length(m) > 0)
+        return F.transform(found, lambda f: F.struct((s["start"] + f["start"]).alias("start"), s["kind"].alias("kind"), (s["start"] + f["end"]).alias("end")))
+
+    return F.flatten(F.transform(spans, inside))
+
+
+def _free(span: Column, base: Column) -> Column:
+    """What the base spans, sorted by start, leave of a span."""
+    state = F.struct(span["start"].alias("at"), F.array().cast(SPAN).alias("out"))
+    piece = lambda start, end: F.struct(start.alias("start"), span["kind"].alias("kind"), end.alias("end"))
+    met = F.filter(base, lambda b: (b["start"] < span["end"]) & (span["start"] < b["end"]))
+    walked = F.aggregate(
+        met,
+        state,
+        lambda a, b: F.struct(
+            F.greatest(a["at"], b["end"]).alias("at"),
+            F.when(b["start"] > a["at"], F.concat(a["out"], F.array(piece(a["at"], b["start"])))).otherwise(a["out"]).alias("out"),
+        ),
+    )
+    return bound(walked, lambda w: F.when(w["at"] < span["end"], F.concat(w["out"], F.array(piece(w["at"], span["end"])))).otherwise(w["out"]))
+
+
+def pieces(text: Column, runs: Column, base: Column) -> Column:
+    """Runs without base spans, cut at every '=' but closing ones; parts that mix '+' or '/' with '-' or '_' belong to no
+    alphabet and are cut in both ways, at '-' and '_' and at '+' and '/'. Pieces of LEAST characters and more."""
+    of = lambda s: F.substring(text, s["start"] + 1, s["end"] - s["start"])
+    long = lambda spans: F.filter(spans, lambda s: s["end"] - s["start"] >= LEAST)
+    torn = lambda s: of(s).rlike("[+/]") & of(s).rlike("[_-]")
+
+    def both(parts: Column) -> Column:
+        mixed = F.filter(parts, torn)
+        return bound(mixed, lambda m: F.concat(F.filter(parts, lambda s: ~torn(s)), long(_cut(text, m, PIECE_64)), long(_cut(text, m, PIECE_URL))))
+
+    free = F.flatten(F.transform(runs, lambda s: _free(s, base)))
+    return bound(long(free), lambda f: bound(long(_cut(text, f, PIECE)), both))
+
+
 def random_candidates(text: Column, base: Column) -> Column:
-    """Runs that overlap no base span, with their p-value and length band."""
+    """Pieces of runs outside base spans, with their p-value and length band."""
 
     def scored(spans: Column) -> Column:
-        free = F.filter(spans, lambda s: ~F.exists(base, lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"])))
         rows = F.transform(
-            free,
+            spans,
             lambda s: F.struct(
                 s["start"].alias("start"),
                 s["kind"].alias("kind"),
                 s["end"].alias("end"),
                 encoding_p(F.substring(text, s["start"] + 1, s["end"] - s["start"])).alias("p"),
-                F.least(F.lit(BANDS - 1), F.floor(F.log2((s["end"] - s["start"]) / 20.0)).cast("int")).alias("band"),
+                F.least(F.lit(BANDS - 1), F.floor(F.log2((s["end"] - s["start"]) / float(LEAST))).cast("int")).alias("band"),
             ),
         )
         return F.filter(rows, lambda r: r["p"].isNotNull())
 
     mixed = lambda m, part: m.rlike("[0-9]") & m.rlike("[A-Za-z]")
-    return bound(_places(text, RUN, 3, mixed), scored)
+    runs = _places(text, RUN, 3, mixed)
+    return bound(runs, lambda found: F.when(F.size(found) > 0, bound(pieces(text, found, base), scored)).otherwise(F.array().cast(NOTHING)))
+
+
+def joined(spans: Column) -> Column:
+    """Sorted spans of one kind, those that overlap made one."""
+    last = lambda a: F.get(a, F.size(a) - 1)
+    grown = lambda a, s: F.struct(last(a)["start"].alias("start"), s["kind"].alias("kind"), F.greatest(last(a)["end"], s["end"]).alias("end"))
+    return F.aggregate(
+        spans,
+        F.array().cast(SPAN),
+        lambda a, s: F.when(last(a)["end"] > s["start"], F.concat(F.slice(a, F.lit(1), F.size(a) - 1), F.array(grown(a, s)))).otherwise(F.concat(a, F.array(s))),
+    )
 
 
 def length_cuts(scanned: DataFrame, fdr: float) -> list[float]:
@@ -192,7 +247,7 @@ def with_secrets(docs: DataFrame, text: str = "text", fdr: float = 0.05) -> Data
         F.filter(F.col("candidates"), lambda c: c["p"] >= F.get(cuts, c["band"])),
         lambda c: F.struct(c["start"].alias("start"), c["kind"].alias("kind"), c["end"].alias("end")),
     )
-    return stored.withColumn("secrets", F.array_sort(F.concat("base", extra)))
+    return stored.withColumn("secrets", F.array_sort(F.concat("base", joined(F.array_sort(extra)))))
 
 
 def listed(spans: Column) -> Column:
