@@ -455,9 +455,20 @@ def sorted_repeats(rows: DataFrame, window: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
         size = 0
+        last = None
         for batch in batches:
             if not batch.num_rows:
                 continue
+            # rows of one document, told more than once, bring the same contexts
+            names = np.stack([batch.column(c).to_numpy().astype(np.int64) for c in ("key", "id", "a", "lo", "hi")])
+            new = np.ones(batch.num_rows, dtype=bool)
+            new[1:] = (names[:, 1:] != names[:, :-1]).any(axis=0)
+            new[0] = last is None or (names[:, 0] != last).any()
+            last = names[:, -1].copy()
+            if not new.all():
+                batch = batch.filter(pa.array(new))
+                if not batch.num_rows:
+                    continue
             if size >= at_once:
                 key = batch.column("key").to_numpy()
                 other = np.flatnonzero(key != held[-1].column("key")[-1].as_py())
@@ -470,7 +481,7 @@ def sorted_repeats(rows: DataFrame, window: int) -> DataFrame:
         if size:
             yield from solve(held)
 
-    return rows.repartition(F.col("key")).sortWithinPartitions("key", "id", "a").mapInArrow(run, REMOVAL)
+    return rows.repartition(F.col("key")).sortWithinPartitions("key", "id", "a", "lo", "hi").mapInArrow(run, REMOVAL)
 
 
 #: Contexts of one anchor from which they are met by hashed windows, not in one task.

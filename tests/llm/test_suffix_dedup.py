@@ -95,3 +95,21 @@ def test_null_ids_and_shared_ids(spark):
     out = sorted((r.doc_id or -1, r.n_removed) for r in repeat_rows(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert out == [(-1, 0), (1, 300), (2, 0), (2, 150)]
     assert repeat_rows(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+@pytest.mark.parametrize(("hot", "batch"), [(50_000, 10_000), (50_000, 1), (3, 10_000)])
+def test_repeated_rows_keep_their_own_text(spark, monkeypatch, hot, batch):
+    monkeypatch.setattr(suffix_dedup, "HOT", hot)
+    rng = random.Random(4)
+    prose = lambda n: "".join(rng.choices("abcdefgh ", k=n))
+    passage = prose(160)
+    rows = [(i, prose(300) + passage + prose(300)) for i in range(1, 7)]
+    rows += [rows[0]] + [rows[2]] * 3
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+    try:
+        out = repeat_rows(spark.createDataFrame(rows, "doc_id long, text string").repartition(3)).collect()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    want = brute(rows)
+    assert len(out) == len(rows)
+    assert all((r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) == want[r.doc_id] for r in out)
