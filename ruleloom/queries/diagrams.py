@@ -95,6 +95,86 @@ _add(
     list_sort(list(v % (1 << CAST(9 - l AS INTEGER))) FILTER ((v >> CAST(9 - l AS INTEGER)) % 2 = 1)) AS hi FROM v, lv GROUP BY 1, 2)""",
     ),
 )
+
+
+def whole_relation(spark, sf, name: str):
+    """copy_edge (x) or the copies of calls (y) as (a, b), every tuple with its own ids."""
+    if name == "x":
+        return program_facts(spark, sf).inputs("copy_edge")["copy_edge"].select(F.col("dst").alias("a"), F.col("src").alias("b")).distinct()
+    own = program_facts(spark, sf).inputs("call_site", "call_arg", "call_result", "formal", "return_var")
+    sites = own["call_site"].select("b", F.col("callee").alias("m"))
+    into = sites.join(own["call_arg"].withColumnRenamed("var", "src"), "b").join(own["formal"].withColumnRenamed("var", "dst"), ["m", "pos"])
+    back = sites.join(own["call_result"].withColumnRenamed("var", "dst"), "b").join(own["return_var"].withColumnRenamed("var", "src"), "m")
+    return into.select(F.col("dst").alias("a"), F.col("src").alias("b")).unionByName(back.select(F.col("dst").alias("a"), F.col("src").alias("b"))).distinct()
+
+
+@remembered
+def whole_bits(spark, sf: str) -> int:
+    """Bits of the largest id in either relation."""
+    largest = whole_relation(spark, sf, "x").unionByName(whole_relation(spark, sf, "y")).agg(F.max(F.greatest("a", "b"))).first()[0]
+    return max(1, int(largest or 0).bit_length())
+
+
+@remembered
+def whole_diagram(spark, sf: str, name: str) -> table.Diagram:
+    bits = whole_bits(spark, sf)
+    return table.build(whole_relation(spark, sf, name), {"a": bits, "b": bits}, ORDER)
+
+
+_ALL = """x AS MATERIALIZED (SELECT DISTINCT CAST(dst AS BIGINT) AS a, CAST(src AS BIGINT) AS b FROM copy_edge
+), y AS MATERIALIZED (SELECT DISTINCT CAST(dst AS BIGINT) AS a, CAST(src AS BIGINT) AS b FROM param_copy)"""
+_add("dd_roundtrip_whole", lambda s, sf: table.decode(whole_diagram(s, sf, "x")), rec("SELECT a, b FROM x", _ALL))
+for _op, _sql in {"and": "INTERSECT", "or": "UNION", "diff": "EXCEPT"}.items():
+    _add(f"dd_{_op}_whole", lambda s, sf, o=_op: table.decode(table.combine(o, whole_diagram(s, sf, "x"), whole_diagram(s, sf, "y"))), rec(f"SELECT a, b FROM x {_sql} SELECT a, b FROM y", _ALL))
+_add("dd_exist_whole", lambda s, sf: table.decode(table.exist(whole_diagram(s, sf, "x"), {"b"})), rec("SELECT DISTINCT a FROM x", _ALL))
+_add("dd_reordered_whole", lambda s, sf: table.decode(table.reordered(whole_diagram(s, sf, "x"), (("b", "a"),))).select("a", "b"), rec("SELECT a, b FROM x", _ALL))
+#: Tuples that the diagrams of one process read at most; beyond, the query raises.
+LOCAL_ROWS = 1_000_000
+
+
+def local_operations_whole(spark, sf):
+    """replace, relprod and restrict on whole relations: y moved to (b, c), joined with x on b, and x at its least a."""
+    from ..dd.local import Manager
+
+    n = whole_bits(spark, sf)
+
+    def read(name: str) -> list[tuple[int, int]]:
+        rows = whole_relation(spark, sf, name).limit(LOCAL_ROWS + 1).collect()
+        if len(rows) > LOCAL_ROWS:
+            raise ValueError(f"more than {LOCAL_ROWS} rows: use the diagrams in tables")
+        return [(r.a, r.b) for r in rows]
+
+    m, xs = Manager(3 * n), read("x")
+    a, b, c = (list(range(k * n, (k + 1) * n)) for k in range(3))
+    x, y = (m.build([(i << n) | j for i, j in pairs], 2 * n) for pairs in (xs, read("y")))
+    moved = m.replace(y, {k: k + n for k in range(2 * n)})
+    low = (1 << n) - 1
+    rows = [("relprod", v >> n, v & low) for v in m.vectors(m.relprod(x, moved, frozenset(b)), [*a, *c])]
+    if xs:
+        least = min(i for i, _ in xs)
+        rows += [("restrict", least, v) for v in m.vectors(m.restrict(x, {k: least >> (n - 1 - k) & 1 for k in a}), b)]
+    rows += [("replace", v >> n, v & low) for v in m.vectors(moved, [*b, *c])]
+    return spark.createDataFrame(rows, "op string, a long, b long")
+
+
+_add(
+    "dd_local_operations_whole",
+    local_operations_whole,
+    rec("SELECT DISTINCT 'relprod' AS op, x.a, y.b FROM x JOIN y ON x.b = y.a UNION ALL SELECT 'restrict', a, b FROM x WHERE a = (SELECT min(a) FROM x) UNION ALL SELECT 'replace', a, b FROM y", _ALL),
+)
+_add(
+    "dd_nodes_relation_whole",
+    lambda s, sf: whole_diagram(s, sf, "x").nodes.agg(F.count(F.lit(1)).alias("nodes")),
+    rec(
+        "SELECT count(*) AS nodes FROM (SELECT DISTINCT l, lo, hi FROM g WHERE lo IS DISTINCT FROM hi)",
+        _ALL,
+        """w AS (SELECT CAST(length(bin(max(greatest(a, b)))) AS BIGINT) AS n FROM (SELECT * FROM x UNION ALL SELECT * FROM y)
+), v AS (SELECT (a << CAST(n AS INTEGER)) + b AS v, n FROM x, w), lv AS (SELECT unnest(range(2 * n)) AS l FROM w), s AS (
+  SELECT l, v, CAST(2 * n - 1 - l AS INTEGER) AS k FROM v, lv), g AS (
+  SELECT l, v >> (k + 1) AS p, list_sort(list(v % (CAST(1 AS BIGINT) << k)) FILTER ((v >> k) % 2 = 0)) AS lo,
+    list_sort(list(v % (CAST(1 AS BIGINT) << k)) FILTER ((v >> k) % 2 = 1)) AS hi FROM s GROUP BY 1, 2)""",
+    ),
+)
 _add(
     "orders_count",
     lambda s, sf: s.createDataFrame([(n, orders.count(n)) for n in range(1, 10)], "n long, orders long"),

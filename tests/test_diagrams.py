@@ -63,3 +63,16 @@ def test_learned_order_is_good(spark):
     assert best.cost <= orders.fixed((("a",), ("b",), ("c",), ("d",)), cost).cost
     episodes = orders.Episodes(threshold=1.0)
     assert episodes.observe("r", 0.5, names, cost) is None and episodes.observe("r", 2.0, names, cost).cost >= best.cost
+
+
+def test_queries_encode_whole_relations(spark, sf):
+    from ruleloom.queries import diagrams
+
+    x, y = ({(r.a, r.b) for r in diagrams.whole_relation(spark, sf, n).collect()} for n in "xy")
+    edges = {(r.dst, r.src) for r in diagrams.program_facts(spark, sf).inputs("copy_edge")["copy_edge"].collect()}
+    assert x == edges and max(max(t) for t in x) >= 1024 and len(y) > 10
+    run = lambda name: {tuple(r) for r in diagrams.QUERIES[name](spark, sf).collect()}
+    assert run("dd_roundtrip_whole") == x and run("dd_or_whole") == x | y and run("dd_diff_whole") == x - y
+    assert run("dd_and_whole") == x & y
+    least = min(a for a, _ in x)
+    assert run("dd_local_operations_whole") == {("relprod", a, d) for a, b in x for c, d in y if b == c} | {("restrict", least, b) for a, b in x if a == least} | {("replace", *t) for t in y}
