@@ -8,6 +8,7 @@ from ..analyses.points_to import static_program
 from ..dd import orders, table
 from ..plans.assignment import assign_partitioning, assign_variables
 from ..sources.program import program_facts, remembered
+from ..sources.scratch import Written
 from .sql import rec
 
 QUERIES, SQL = {}, {}
@@ -183,13 +184,37 @@ _add(
 SQL["orders_count"] = "SELECT CAST(n AS BIGINT) AS n, CAST(orders AS BIGINT) AS orders FROM (" + SQL["orders_count"] + ")"
 
 
+#: Rows up to which nodes are counted in one process; larger relations are built as node tables.
+COUNT_ROWS = 200_000
+
+
+def load_relation(spark, sf: str):
+    """(rel, sizes): the whole load relation with four attributes, and the bits of their largest values."""
+    load = program_facts(spark, sf).stmt.filter("rf = 'R' AND ls = 'O'")
+    rel = load.select("m", F.col("ln").cast("long").alias("ln"), (F.col("q") % 8).cast("long").alias("lo"), F.floor(F.col("q") / 8).cast("long").alias("hi")).distinct()
+    largest = rel.agg(*[F.max(c).alias(c) for c in rel.columns]).first()
+    return rel, {c: max(1, int(largest[c] or 0).bit_length()) for c in rel.columns}
+
+
+def order_cost(rel, sizes: dict[str, int]) -> orders.Cost:
+    """Nodes under an order at any number of rows; each order is counted once."""
+    rel = Written(rel, "order-rel").df
+    count = orders.node_cost(rel, sizes, COUNT_ROWS) if rel.count() <= COUNT_ROWS else lambda o: float(table.build(rel, sizes, o).size())
+    known: dict[table.Order, float] = {}
+
+    def cost(order: table.Order) -> float:
+        if order not in known:
+            known[order] = count(order)
+        return known[order]
+
+    return cost
+
+
 @remembered
 def order_costs(spark, sf: str):
     """Diagram nodes of a four-attribute relation under orders chosen exhaustively, actively, at random and by hand."""
-    load = program_facts(spark, sf).stmt.filter("rf = 'R' AND ls = 'O' AND m < 64")
-    rel = load.select((F.col("m") % 64).alias("m"), F.col("ln").cast("long").alias("ln"), (F.col("q") % 8).cast("long").alias("lo"), F.floor(F.col("q") / 8).cast("long").alias("hi"))
-    sizes = {"m": 6, "ln": 3, "lo": 3, "hi": 3}
-    cost = orders.node_cost(rel, sizes)
+    rel, sizes = load_relation(spark, sf)
+    cost = order_cost(rel, sizes)
     names = tuple(sizes)
     return {
         "exhaustive": orders.exhaustive(names, cost),

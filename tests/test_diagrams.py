@@ -76,3 +76,16 @@ def test_queries_encode_whole_relations(spark, sf):
     assert run("dd_and_whole") == x & y
     least = min(a for a, _ in x)
     assert run("dd_local_operations_whole") == {("relprod", a, d) for a, b in x for c, d in y if b == c} | {("restrict", least, b) for a, b in x if a == least} | {("replace", *t) for t in y}
+
+
+def test_order_search_reads_the_whole_relation(spark, sf, monkeypatch):
+    from ruleloom.queries import diagrams
+
+    rel, sizes = diagrams.load_relation(spark, sf)
+    stmt = diagrams.program_facts(spark, sf).stmt.filter("rf = 'R' AND ls = 'O'")
+    assert rel.select("m").distinct().count() == stmt.select("m").distinct().count() and rel.filter("m >= 64").count() > 0
+    assert all(rel.filter(f"{c} >= {1 << n}").count() == 0 for c, n in sizes.items())
+    order = tuple((c,) for c in sizes)
+    want = diagrams.order_cost(rel, sizes)(order)
+    monkeypatch.setattr(diagrams, "COUNT_ROWS", 10)
+    assert diagrams.order_cost(rel, sizes)(order) == want
