@@ -9,6 +9,7 @@ for each domain, enters every document's rate as a literal.
 from __future__ import annotations
 
 import math
+import warnings
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -82,7 +83,8 @@ def fit_rates(members: DataFrame, targets: dict[str, float], rounds: int = ROUND
     """members (n_tokens, p_<domain>, ...) with the column rate.
 
     Minimises the squared gaps between domain totals and targets, each over the domain's own size, from rate 1 on;
-    rates never fall below 0. In the metric of tokens the step 1 is always short enough.
+    rates never fall below 0. In the metric of tokens the step 1 is always short enough. Warns of the gap that is left
+    if it is above CLOSE after the last step.
     """
     tokens = F.col("n_tokens").cast("double")
     own = [F.col(f"p_{d}") for d in DOMAINS]
@@ -99,6 +101,9 @@ def fit_rates(members: DataFrame, targets: dict[str, float], rounds: int = ROUND
         push = sum(p * F.lit(g / s) for p, g, s in zip(own, gap, size, strict=True) if s > 0)
         rate = F.greatest(F.lit(0.0), rate - push)
         now = sums(members, rate)
+    left = max(abs(a - b) for a, b in zip(now, goal, strict=True))
+    if left > CLOSE * sum(size):
+        warnings.warn(f"{left / sum(size):.4%} of all tokens are off target after {rounds} steps", stacklevel=2)
     return members.withColumn("rate", rate)
 
 

@@ -1,7 +1,9 @@
 import math
+import warnings
 from collections import Counter
 
 import numpy as np
+import pytest
 
 from ruleloom.llm.soft_mix import DOMAINS, TARGETS, fit_classifier, mix_documents, mix_rows, with_posteriors
 
@@ -58,3 +60,16 @@ def test_documents_follow_rates(spark):
     got = Counter(r.doc_id for r in kept.collect())
     assert sum(got[i] for i in range(0, 200, 4)) <= 5
     assert mix_rows(docs.limit(0), labels).count() == 0 and mix_rows(docs, labels.limit(0)).count() == len(rows)
+
+
+def test_gap_left_is_told(spark):
+    from ruleloom.llm.soft_mix import fit_rates
+
+    columns = ["n_tokens", *[f"p_{d}" for d in DOMAINS]]
+    soft = spark.createDataFrame([(100, 0.3 + 0.01 * k, 0.69 - 0.01 * k, 0.01) for k in range(10)], columns)
+    with pytest.warns(UserWarning, match="off target after 60 steps"):
+        fit_rates(soft, TARGETS)
+    sure = spark.createDataFrame([(70, 1.0, 0.0, 0.0), (30, 0.0, 1.0, 0.0)], columns)
+    with warnings.catch_warnings():
+        warnings.simplefilter("error", UserWarning)
+        fit_rates(sure, TARGETS)
