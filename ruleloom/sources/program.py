@@ -9,24 +9,42 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .scratch import Written
+from .scratch import Written, drop_all
 
 _cache: dict[tuple, object] = {}
 
 
+def _listing(spark: SparkSession, folder: str) -> tuple:
+    """Names, lengths and times of the files and folders in a folder, by Spark's own file systems; () if there is none."""
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    system = path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not system.exists(path):
+        return ()
+    return tuple(sorted((s.getPath().getName(), s.getLen(), s.getModificationTime()) for s in system.listStatus(path)))
+
+
 def remembered(f: Callable) -> Callable:
-    """One result for each session and arguments, so that analyses share facts and each other's results."""
+    """One result for each session, arguments and state of the tables' folder, so that analyses share facts and each
+    other's results. `forget` releases them."""
 
     @wraps(f)
-    def run(spark: SparkSession, *args):
-        key = (spark.sparkContext.applicationId, f.__module__, f.__qualname__, args)
+    def run(spark: SparkSession, sf_dir: str, *args):
+        key = (spark.sparkContext.applicationId, sf_dir, _listing(spark, sf_dir), f.__module__, f.__qualname__, args)
         if key not in _cache:
-            _cache[key] = f(spark, *args)
+            _cache[key] = f(spark, sf_dir, *args)
         return _cache[key]
 
     return run
 
 
+def forget(spark: SparkSession, sf_dir: str | None = None) -> None:
+    """Drops what is remembered of a folder of tables, or of all, and the tables written for it."""
+    for key in [k for k in _cache if k[0] == spark.sparkContext.applicationId and sf_dir in (None, k[1])]:
+        del _cache[key]
+    if sf_dir is None:
+        drop_all()
+
+
 class ProgramFacts:
     """Fact relations by name; aq: largest quantity that allocates, cq: largest quantity that calls.
 

@@ -11,9 +11,11 @@ from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a folder of our own only where it is unset."""
+    """spark.checkpoint.dir of the session; where it is unset, a folder of our own on a local master, else an error."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="ruleloom-"))
         folder = spark.sparkContext.getCheckpointDir()
     return folder.rstrip("/")
@@ -23,31 +25,52 @@ _made: list[Written] = []
 
 
 class Written:
-    """A table on the shared folder with its number of rows, counted while it was written."""
+    """A table on the shared folder with its number of rows, counted while it was written.
 
-    def __init__(self, df: DataFrame, label: str, partition_by: str | None = None):
+    With bucket_by the rows are dealt to spark.sql.shuffle.partitions buckets of that column, and the table is one of the
+    session's catalog, so that joins on the column need no exchange of it. With distinct the write also estimates how
+    many values each column has. `placed` says that df is dealt like that already.
+    """
+
+    def __init__(self, df: DataFrame, label: str, bucket_by: str | None = None, distinct: bool = False, placed: bool = False):
         self.spark = df.sparkSession
-        self.path = f"{shared_folder(self.spark)}/rules/{label}-{uuid.uuid4().hex}"
+        name = f"{label}-{uuid.uuid4().hex}"
+        self.path = f"{shared_folder(self.spark)}/rules/{name}"
+        self.name: str | None = None
         seen = Observation()
-        out = df.observe(seen, F.count(F.lit(1)).alias("n"))
-        if partition_by:
-            out = out.repartition(partition_by)
-        out.write.option("compression", "zstd").parquet(self.path)
+        counts = [F.approx_count_distinct(c).alias(f"d{i}") for i, c in enumerate(df.columns)] if distinct else []
+        if bucket_by:
+            buckets = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+            self.name = "rl_" + name.replace("-", "_")
+            dealt = df if placed else df.repartition(buckets, bucket_by)
+            out = dealt.observe(seen, F.count(F.lit(1)).alias("n"), *counts)
+            out.write.format("parquet").bucketBy(buckets, bucket_by).option("path", self.path).option("compression", "zstd").saveAsTable(self.name)
+            self.df = self.spark.table(self.name)
+        else:
+            df.observe(seen, F.count(F.lit(1)).alias("n"), *counts).write.option("compression", "zstd").parquet(self.path)
+            self.df = self.spark.read.schema(df.schema).parquet(self.path)
         self.rows = seen.get["n"]
-        self.df = self.spark.read.schema(df.schema).parquet(self.path)
+        self.distinct = {c: seen.get[f"d{i}"] for i, c in enumerate(df.columns)} if distinct else {}
         _made.append(self)
 
     def drop(self) -> None:
+        if self.name:
+            self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")
         target = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self.path)
         target.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
         if self in _made:
             _made.remove(self)
 
 
+def drop_all() -> None:
+    """Drops every table that is left."""
+    for table in list(_made):
+        table.drop()
+
+
 @atexit.register
 def _clean() -> None:
-    for table in list(_made):
-        try:
-            table.drop()
-        except Exception:  # noqa: BLE001  the JVM may be gone at exit
-            return
+    try:
+        drop_all()
+    except Exception:  # noqa: BLE001  the JVM may be gone at exit
+        return

@@ -23,7 +23,7 @@ def closure(edges):
         out |= more
 
 
-@pytest.mark.parametrize("options", [{}, {"mode": "naive"}, {"loop": "nested"}, {"passes": frozenset()}, {"compact_after": 2}])
+@pytest.mark.parametrize("options", [{}, {"local_rows": 0}, {"local_rows": 0, "index_rows": 0}, {"mode": "naive"}, {"loop": "nested"}, {"passes": frozenset()}, {"local_rows": 0, "compact_after": 2}])
 def test_closure_and_negation(spark, options):
     edges = graph()
     inputs = {"edge": spark.createDataFrame(edges + edges[:3], "src long, dst long"), "node": spark.range(25).withColumnRenamed("id", "n")}
@@ -65,3 +65,53 @@ even(n=y) <- odd(n=x) & e(a=x, b=y, kind='next')
     rows = [(0, 0, "zero")] + [(i, i + 1, "next") for i in range(9)]
     out = solve(spark, text, {"e": spark.createDataFrame(rows, "a long, b long, kind string")})
     assert {r.n for r in out["even"].collect()} == {0, 2, 4, 6, 8} and {r.n for r in out["odd"].collect()} == {1, 3, 5, 7, 9}
+
+
+def test_totals_are_not_exchanged(spark, sf):
+    """Rounds deal out what they derive; totals and inputs of the loop stay in their buckets."""
+    from ruleloom.analyses.points_to import _call_inputs, _heap_inputs, points_to, static_program
+    from ruleloom.operators.engine import Engine
+    from ruleloom.plans.explain import exchanged_scans
+    from ruleloom.sources.program import program_facts
+
+    facts = program_facts(spark, sf)
+    edges = facts.inputs("call_site")["call_site"].selectExpr("b", "callee as m")
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        engine = Engine(spark, static_program(), Options(local_rows=0, index_rows=0, trace=True))
+        result = engine.run(_heap_inputs(facts) | _call_inputs(facts) | {"call_edge": edges})
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    rounds = [(plan, deltas) for head, plan, deltas in engine.plans if deltas]
+    assert len(rounds) > 10 and engine.stats.indexed
+    for plan, deltas in rounds:
+        assert exchanged_scans(plan) <= deltas
+    same = points_to(spark, sf)
+    for name in ("points_to", "heap_edge"):
+        assert result[name].exceptAll(same[name]).isEmpty() and same[name].exceptAll(result[name]).isEmpty()
+    assert same.stats.local == 1 and same.stats.rounds == engine.stats.rounds
+
+
+def test_one_task_gives_up_beyond_its_limit(spark):
+    inputs = {"edge": spark.createDataFrame(graph(), "src long, dst long"), "node": spark.range(25).withColumnRenamed("id", "n")}
+    result = solve(spark, RULES, inputs, Options(local_rows=100, local_growth=1))
+    assert result.stats.local == 0
+    assert {(r.src, r.dst) for r in result["path"].collect()} == closure(graph())
+
+
+@pytest.mark.parametrize("local", [0, 1_000_000])
+def test_loops_with_comparison_negation_strings_and_constants(spark, local):
+    text = """
+domain N long; domain S string
+relation e(a: N, b: N, kind: S) input
+relation shut(n: N) input
+relation seen(n: N, kind: S) output
+seen(n=x, kind='start') <- e(a=x, b=x)
+seen(n=y, kind=k) <- seen(n=x) & e(a=x, b=y, kind=k) & not shut(n=y) & x < y & k != 'bad'
+"""
+    rows = [(0, 0, "loop"), (0, 1, "a"), (1, 2, "b"), (1, 3, "bad"), (2, 4, "a"), (4, 5, "a"), (5, 2, "a"), (5, 6, "b")]
+    inputs = {"e": spark.createDataFrame(rows, "a long, b long, kind string"), "shut": spark.createDataFrame([(6,)], "n long")}
+    out = solve(spark, text, inputs, Options(local_rows=local))
+    assert {tuple(r) for r in out["seen"].collect()} == {(0, "start"), (1, "a"), (2, "b"), (4, "a"), (5, "a")}
+    assert out.stats.local == (1 if local else 0)
