@@ -30,6 +30,34 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers["up"], _powers["down"]
 
 
+class Rolling:
+    """A second polynomial hash of byte runs, with codes and a base of its own."""
+
+    def __init__(self, seed: int):
+        rng = np.random.default_rng(seed)
+        self.codes = rng.integers(1, 2**63, 256, dtype=np.uint64)
+        self.base = int(rng.integers(2**40, 2**62)) | 5
+        self.up = self.down = np.ones(1, dtype=np.uint64)
+
+    def _powers(self, n: int) -> None:
+        if len(self.up) < n:
+            n = max(n, PIECE + 1024)
+            for name, base in (("up", self.base), ("down", pow(self.base, -1, 2**64))):
+                x = np.full(n, base, dtype=np.uint64)
+                x[0] = 1
+                setattr(self, name, np.multiply.accumulate(x))
+
+    def sums(self, data: np.ndarray) -> np.ndarray:
+        """Running sums from which `of` takes the hash of any run."""
+        self._powers(len(data) + 1)
+        total = np.zeros(len(data) + 1, dtype=np.uint64)
+        np.cumsum(self.codes[data] * self.up[: len(data)], out=total[1:])
+        return total
+
+    def of(self, total: np.ndarray, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
+        return mix((total[stop] - total[start]) * self.down[start])
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finalizer: all input bits reach all output bits."""
     x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)

@@ -3,25 +3,32 @@
 Every 100-byte window has one anchor, its 32-byte substring of least hash (leftmost on ties). Equal windows have equal
 anchors at equal places, so a window repeats an earlier one only among the occurrences of its anchor. An occurrence
 stands for a run of windows; occurrences whose runs read alike are one class, found in each batch before anything is
-shuffled, then across tasks; all but the earliest occurrence of a class repeat it. What remains is an anchor's distinct
-contexts. Their suffixes from the anchor on are sorted: multikey quicksort by eight-byte symbols to a shallow depth,
-then blind tries for groups with longer common prefixes. With the order and its common prefix lengths, and with classes
-of equal left contexts, the windows that equal an earlier one fall out for all contexts at once.
+shuffled (and confirmed on their bytes there), then across tasks by the anchor's hash, the run's place and a second hash
+of the whole run, 128 bits of two independent functions; all but the earliest occurrence of a class repeat it. What
+remains is an anchor's distinct contexts.
+
+These are dealt out by ranges of symbols: windows that start j0 to j1 bytes before the anchor share j0 bytes before it
+and 100 - j1 from it on, so contexts meet by those bytes, for each band of j on its own; anchors with very many contexts
+take narrower bands, which fix more of the window. In a group the suffixes from the anchor on are sorted: multikey
+quicksort by eight-byte symbols to a shallow depth, then blind tries for groups with longer common prefixes. With the
+order and its common prefix lengths, and with classes of equal left contexts, the windows that equal an earlier one fall
+out for all contexts at once. A group beyond AT_ONCE is sorted in portions that carry along the contexts which brought a
+window of their own.
 """
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import TEXT_ROWS, Table, ranked, text_or_empty
-from .shingles import BYTE_CODES, mix, powers, text_buffers
+from .shingles import BYTE_CODES, Rolling, mix, powers, text_buffers
 
 #: Window and anchor lengths in bytes; positions handled at once; suffix depth of the quicksort.
 WINDOW, ANCHOR = 100, 32
@@ -29,6 +36,8 @@ CHUNK = 1 << 18
 PORTION = 8 << 20
 SHALLOW = 48
 POSITION_BITS = 20
+#: The hash of runs, independent of the one that chooses anchors.
+RUNS = Rolling(41)
 
 
 def anchors_of(data: np.ndarray, offsets: np.ndarray, window: int, anchor: int) -> Iterator[tuple[np.ndarray, ...]]:
@@ -83,7 +92,7 @@ def _anchors(data: np.ndarray, bounds: np.ndarray, window: int, anchor: int) ->
     first = np.flatnonzero(new)
     last = np.append(first[1:], len(starts)) - 1
     s, e, a, t = starts[first], starts[last], place[first], text[first]
-    digest = mix((total[e + window] - total[s]) * down[s] + np.uint64(0x51ED270B))
+    digest = RUNS.of(RUNS.sums(data), s, e + window)
     base = bounds[t]
     yield t, a - base, s - base, e - base, grams[a], digest
 
@@ -287,6 +296,18 @@ def portions(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np
             at = end
 
 
+def same_bytes(data: np.ndarray, left: np.ndarray, right: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Which runs data[left : left + n] and data[right : right + n] are equal, byte by byte."""
+    out = np.zeros(len(left), dtype=bool)
+    for at in range(0, len(left), 20_000):
+        x, y, k = left[at : at + 20_000], right[at : at + 20_000], n[at : at + 20_000]
+        step = np.arange(int(k.max()))
+        inside = step < k[:, None]
+        last = len(data) - 1
+        out[at : at + 20_000] = ((data[np.minimum(x[:, None] + step, last)] == data[np.minimum(y[:, None] + step, last)]) | ~inside).all(axis=1)
+    return out
+
+
 def occurrences(docs: DataFrame, window: int, anchor: int) -> DataFrame:
     """Anchor occurrences of texts (id, text), and removals. One row for each run of windows that no earlier row of the
     same portion repeats; runs that one does repeat come out as removals: lo = -1, a = first byte, digest = length."""
@@ -313,6 +334,9 @@ def occurrences(docs: DataFrame, window: int, anchor: int) -> DataFrame:
                     twin = np.zeros(len(rows), dtype=bool)
                     twin[1:] = key[rows][1:] == key[rows][:-1]
                     head = np.maximum.accumulate(np.where(twin, 0, np.arange(len(rows))))
+                    where, n = offsets[t] + s, e - s + window
+                    told = np.flatnonzero(twin)
+                    twin[told] = (n[rows[told]] == n[rows[head[told]]]) & same_bytes(data, where[rows[told]], where[rows[head[told]]], np.minimum(n[rows[told]], n[rows[head[told]]]))
                     itself = (ids[rows] == ids[rows[head]]) & (a[rows] == a[rows[head]])
                     gone[rows[twin & ~itself]] = True
                     drop = np.zeros(len(by), dtype=bool)
@@ -402,11 +426,14 @@ def _stack(kind: int, *columns) -> np.ndarray:
 
 
 SEGMENT = "key long, id long, a int, lo int, hi int, bytes binary"
+#: Bytes that a band of window starts spans, and contexts of one anchor from which its bands are narrower.
+BAND, HOT_BAND, HOT = 17, 4, 50_000
 
 
 def segments(docs: DataFrame, contexts: DataFrame, window: int) -> DataFrame:
-    """The bytes of all windows of each context, cut out of the texts it lies in."""
-    lists = contexts.groupBy("id").agg(F.collect_list(F.struct("key", "a", "lo", "hi")).alias("want"))
+    """The bytes of the windows of each context (key, id, a, lo, hi, band) and band of starts, keyed by the bytes that all
+    windows of the band share."""
+    lists = contexts.groupBy("id").agg(F.collect_list(F.struct("key", "a", "lo", "hi", "band")).alias("want"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -416,14 +443,24 @@ def segments(docs: DataFrame, contexts: DataFrame, window: int) -> DataFrame:
                 continue
             counts = pc.fill_null(pc.list_value_length(want), 0).to_numpy(zero_copy_only=False)
             row = np.repeat(np.arange(len(want)), counts)
-            key, a, lo, hi = (flat.field(i).to_numpy() for i in range(4))
+            key, a, lo, hi, band = (flat.field(i).to_numpy() for i in range(5))
+            first = lo // band
+            times = hi // band - first + 1
+            of = np.repeat(np.arange(len(key)), times)
+            j0 = (np.arange(len(of)) - np.repeat(np.cumsum(times) - times, times) + np.repeat(first, times)) * band[of]
+            j1 = j0 + band[of] - 1
+            row, key, a = row[of], key[of], a[of]
+            lo, hi = np.maximum(lo[of], j0), np.minimum(hi[of], j1)
             data, offsets = text_buffers(batch.column("text"))
-            start = offsets[row] + a - hi
-            stop = offsets[row] + a - lo + window
+            at = offsets[row] + a
             view = memoryview(data)
-            cuts = [bytes(view[x:y]) for x, y in zip(start.tolist(), stop.tolist(), strict=True)]
+            fixed = zip((at - j0).tolist(), (at + np.maximum(window - j1, 0)).tolist(), (key ^ (j0 << 20) ^ band[of]).tolist(), strict=True)
+            marks = [xxhash.xxh3_64_intdigest(view[x:y], seed & (2**64 - 1)) for x, y, seed in fixed]
+            cuts = [bytes(view[x:y]) for x, y in zip((at - hi).tolist(), (at - lo + window).tolist(), strict=True)]
             ids = batch.column("id").to_numpy(zero_copy_only=False)[row]
-            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids), pa.array(a), pa.array(lo), pa.array(hi), pa.array(cuts, pa.binary())], ["key", "id", "a", "lo", "hi", "bytes"])
+            marks = np.array(marks, dtype=np.uint64).view(np.int64)
+            cells = [pa.array(marks), pa.array(ids), pa.array(a, pa.int32()), pa.array(lo, pa.int32()), pa.array(hi, pa.int32()), pa.array(cuts, pa.binary())]
+            yield pa.RecordBatch.from_arrays(cells, ["key", "id", "a", "lo", "hi", "bytes"])
 
     return docs.join(lists, "id", "left").select("id", "doc_id", "text", "want").mapInArrow(cut, SEGMENT)
 
@@ -436,24 +473,36 @@ AT_ONCE = 30_000
 
 
 def sorted_repeats(rows: DataFrame, window: int) -> DataFrame:
-    """Removals from contexts with their bytes: whole groups of one anchor are sorted together, many groups at a time."""
+    """Removals from contexts with their bytes. Many small groups are sorted at a time; a group of more than AT_ONCE
+    contexts comes in portions, from early to late, each together with the earlier contexts that brought a new window."""
 
     at_once = AT_ONCE
 
-    def solve(held: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part = pa.Table.from_batches(held).combine_chunks()
+    def solve(part: pa.Table) -> tuple[list[pa.RecordBatch], np.ndarray]:
+        """Removals, and which rows brought a window that no earlier row has."""
+        part = part.combine_chunks()
         key, ids, a, lo, hi = (part.column(c).to_numpy() for c in ("key", "id", "a", "lo", "hi"))
-        data, offsets = text_buffers(part.column("bytes"))
         groups = np.zeros(len(key), dtype=np.int64)
         groups[1:] = np.cumsum(key[1:] != key[:-1])
+        met = np.flatnonzero(np.bincount(groups)[groups] > 1)
+        own = np.ones(len(key), dtype=bool)
+        if not len(met):
+            return [], own
+        part = part.take(pa.array(met))
+        ids, a, lo, hi, groups = (x[met] for x in (ids, a, lo, hi, groups))
+        data, offsets = text_buffers(part.column("bytes"))
         base = int(offsets[0])
         hits = repeats_in(data[base : int(offsets[-1])], offsets[:-1] - base + hi, lo.astype(np.int64), hi.astype(np.int64), groups, window)
-        if hits:
-            r, j0, j1 = (np.array(x) for x in zip(*hits, strict=True))
-            yield _batch([ids[r], a[r] - j1, j1 - j0 + window], REMOVAL)
+        if not hits:
+            return [], own
+        r, j0, j1 = (np.array(x) for x in zip(*hits, strict=True))
+        covered = np.zeros(len(met), dtype=np.int64)
+        np.add.at(covered, r, j1 - j0 + 1)
+        own[met] = covered < hi - lo + 1
+        return [_batch([ids[r], a[r] - j1, j1 - j0 + window], REMOVAL)], own
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
+        held: list[pa.Table] = []
         size = 0
         last = None
         for batch in batches:
@@ -469,47 +518,21 @@ def sorted_repeats(rows: DataFrame, window: int) -> DataFrame:
                 batch = batch.filter(pa.array(new))
                 if not batch.num_rows:
                     continue
-            if size >= at_once:
-                key = batch.column("key").to_numpy()
-                other = np.flatnonzero(key != held[-1].column("key")[-1].as_py())
-                if len(other):
-                    held.append(batch.slice(0, int(other[0])))
-                    yield from solve(held)
-                    batch, held, size = batch.slice(int(other[0])), [], 0
-            held.append(batch)
+            held.append(pa.Table.from_batches([batch]))
             size += batch.num_rows
-        if size:
-            yield from solve(held)
+            if size >= at_once:
+                part = pa.concat_tables(held)
+                out, own = solve(part)
+                yield from out
+                key = part.column("key").to_numpy()
+                carried = part.filter(pa.array(own & (key == key[-1])))
+                held, size = [carried], 0
+        if held and size:
+            yield from solve(pa.concat_tables(held))[0]
 
     return rows.repartition(F.col("key")).sortWithinPartitions("key", "id", "a", "lo", "hi").mapInArrow(run, REMOVAL)
 
 
-#: Contexts of one anchor from which they are met by hashed windows, not in one task.
-HOT = 50_000
-WINDOWS = "key long, j int, d1 long, d2 long, id long, a int"
-
-
-def hashed_repeats(rows: DataFrame, window: int) -> DataFrame:
-    """The same removals for anchors with very many contexts: windows meet by 128-bit digests, combined on the map side."""
-
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            out = []
-            for r in batch.to_pylist():
-                for j in range(r["lo"], r["hi"] + 1):
-                    at = r["hi"] - j
-                    d = hashlib.blake2b(r["bytes"][at : at + window], digest_size=16).digest()
-                    out.append((r["key"], j, int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True), r["id"], r["a"]))
-            if out:
-                yield _batch([np.array(c) for c in zip(*out, strict=True)], WINDOWS)
-
-    each = rows.mapInArrow(spread, WINDOWS)
-    same = ["key", "j", "d1", "d2"]
-    first = each.groupBy(*same).agg(F.min(F.struct("id", "a")).alias("first"))
-    later = each.join(first, same).filter(F.struct("id", "a") != F.col("first"))
-    return later.select("id", (F.col("a") - F.col("j")).alias("start"), F.lit(window).alias("n"))
-
-
 def keyed(docs: DataFrame, key: str, text: str) -> DataFrame:
     """(id, doc_id, text): id is doc_id, or where ids are null or stand for several texts, a number in their order."""
     rows = docs.select(F.col(key).cast("long").alias("doc_id"), text_or_empty(text).alias("text"))
@@ -532,17 +555,14 @@ def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", wi
     """
     rows = keyed(docs, key, text)
     found = Table(findings(occurrences(rows, window, anchor), window), "repeats", 2 * TEXT_ROWS).df
-    contexts = found.filter("kind = 1").select("key", "id", "a", "lo", "hi")
+    contexts = found.filter("kind = 1").select("key", "id", "a", "lo", "hi", F.lit(BAND).alias("band"))
     whole = found.filter("kind = 0").select("id", F.col("a").alias("start"), F.col("hi").alias("n"))
     hot = contexts.groupBy("key").count().filter(F.col("count") > HOT).select("key")
+    if not hot.isEmpty():
+        narrow = Table(hot, "hot").df.withColumn("narrow", F.lit(HOT_BAND))
+        contexts = contexts.join(narrow, "key", "left").withColumn("band", F.coalesce("narrow", "band")).drop("narrow")
     texts = rows.repartition(F.col("id"))
-    cuts = segments(texts, contexts, window)
-    if hot.isEmpty():
-        more = sorted_repeats(cuts, window)
-    else:
-        cuts = Table(cuts, "contexts").df
-        hot = Table(hot, "hot").df
-        more = sorted_repeats(cuts.join(hot, "key", "left_anti"), window).unionByName(hashed_repeats(cuts.join(hot, "key", "left_semi"), window))
+    more = sorted_repeats(segments(texts, contexts, window), window)
     more = Table(more, "removals", 2 * TEXT_ROWS).df
     removals = whole.unionByName(more).groupBy("id").agg(F.collect_list(F.struct("start", "n")).alias("gone"))
 
