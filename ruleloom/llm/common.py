@@ -17,12 +17,15 @@ SPACE_CLASS = r"[\x20\x09-\x0D]"
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors see: spark.checkpoint.dir of the session, or one of our own where it is unset."""
+    """The folder all executors see: spark.checkpoint.dir of the session; where it is unset, one of our own on a local
+    master, an error on any other."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if not folder:
         sc = spark.sparkContext
         folder = sc.getCheckpointDir()
         if not folder:
+            if not sc.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             sc.setCheckpointDir(tempfile.mkdtemp(prefix="ruleloom-"))
             folder = sc.getCheckpointDir()
     return folder.rstrip("/")

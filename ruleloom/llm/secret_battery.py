@@ -1,11 +1,16 @@
 """Secret scan in DataFrame functions only: fixed patterns, and a randomness battery for strings they don't know.
 
 A candidate is a piece of at least 20 characters of a run over the base64 alphabets that mixes letters and digits. Runs
-are cut at the spans of patterns, at '=' but for closing ones, and where '+' or '/' meet '-' or '_' in the two ways that
-leave one alphabet; found pieces that overlap are told as one span. A candidate's encoding is the smallest alphabet that holds it. Three tests measure how far it is from uniform
-random symbols: chi-squared counts, runs about the middle of the alphabet, and lag-one serial correlation. Their
-p-values are combined by Fisher's method. Ordinary strings pile up at small values, random ones spread evenly; so, in
-each band of lengths, the cut is the least at which the estimated share of ordinary strings above it is at most `fdr`.
+are found outside the spans of patterns and cut at '=' but for closing ones, and where '+' or '/' meet '-' or '_' in the
+two ways that leave one alphabet; found pieces that overlap are told as one span. A candidate's encoding is the smallest
+alphabet that holds it. Three tests measure how far it is from uniform random symbols: chi-squared counts, runs about the
+middle of the alphabet, and lag-one serial correlation. Fisher's method combines their p-values into one score.
+
+What ordinary strings score is measured, not assumed: each candidate has decoys, the same string with its letters
+replaced by those of running words of its own document. The decoys of an encoding and band of lengths are the null that
+its candidates are held against: a score's p-value is the share of decoys that reach it. Candidates are reported by
+Benjamini and Hochberg's step-up rule over all of them at the rate `fdr`, with one level for all groups and a score for
+each group; a group whose decoys score like its candidates reports nothing.
 """
 
 from __future__ import annotations
@@ -40,43 +45,95 @@ ALPHABETS = (
     ("base64url", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789-_"),
 )
 KINDS = ("assign", "access", "hex", "random")
-#: Bands by doubling length from 20 characters on, and the cuts tried in each.
-BANDS = 12
-CUTS = (0.0005, 0.001, 0.002, 0.005, 0.01, 0.02, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5)
+#: Bands of lengths from 20 characters on, two for each doubling, and the scores at which groups may be cut.
+BANDS = 16
+CUTS = (1e-12, 1e-9, 1e-7, 1e-6, 1e-5, 1e-4, 0.0005, 0.001, 0.002, 0.005, 0.01, 0.02, 0.05, 0.1, 0.2, 0.3, 0.4, 0.5)
+#: Decoys of a candidate, and words that the letters of one come from.
+DECOYS, DECOY_WORDS = 4, 40
 SPAN = "array<struct<start:int,kind:int,end:int>>"
-NOTHING = "array<struct<start:int,kind:int,end:int,p:double,band:int>>"
+PLACE = "array<struct<start:int,end:int,s:string>>"
+CANDIDATE = "array<struct<start:int,kind:int,end:int,score:double,grp:int,decoys:array<double>>>"
+#: Elements that a scan takes in one go, and spans up to which pieces of a text are cut out by position.
+SCAN, BY_POSITION = 512, 64
 
 
-def _places(text: Column, pattern: str, kind: int, ok: Callable[[Column, Column], Column], group: int = 0) -> Column:
-    """Spans of the pattern's leftmost non-overlapping matches, from the lengths of matches and of what lies between."""
+def scan(values: Column, op: Callable[[Column, Column], Column]) -> Column:
+    """Running results of op over an array of ints, from 0 on: in blocks, whose results are then shifted by what the
+    blocks before them came to. Appending to one array would copy it for each element."""
+    nothing = F.array().cast("array<int>")
+
+    def local(block: Column) -> Column:
+        start = F.struct(F.lit(0).alias("last"), nothing.alias("out"))
+        return F.aggregate(block, start, lambda a, x: bound(op(a["last"], x), lambda y: F.struct(y.alias("last"), F.concat(a["out"], F.array(y)).alias("out"))))
+
+    def shifted(blocks: Column) -> Column:
+        start = F.struct(F.lit(0).alias("last"), nothing.alias("out"))
+        before = F.aggregate(blocks, start, lambda a, b: F.struct(op(a["last"], b["last"]).alias("last"), F.concat(a["out"], F.array(a["last"])).alias("out")))["out"]
+        return F.flatten(F.zip_with(before, blocks, lambda o, b: F.transform(b["out"], lambda x: op(o, x))))
+
+    count = F.greatest(F.lit(1), F.ceil(F.size(values) / SCAN).cast("int"))
+    blocks = F.transform(F.sequence(F.lit(0), count - 1), lambda k: local(F.slice(values, k * SCAN + 1, F.lit(SCAN))))
+    return bound(blocks, shifted)
+
+
+def _places(text: Column, pattern: str, ok: Callable[[Column, Column], Column], group: int = 0) -> Column:
+    """Leftmost non-overlapping matches of the pattern that are ok (given the match and its group), as (start, end, s);
+    places come from the lengths of matches and of what lies between, in linear time."""
 
     def located(matches: Column) -> Column:
         return bound(F.transform(F.split(text, pattern, -1), F.length), lambda gaps: walk(matches, gaps))
 
     def walk(matches: Column, gaps: Column) -> Column:
-        lengths = F.transform(matches, F.length)
-        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<int>").alias("starts"))
-        steps = F.zip_with(F.slice(gaps, 1, F.size(lengths)), lengths, lambda g, n: F.struct(g.alias("g"), n.alias("n")))
-        starts = F.aggregate(
-            steps,
-            start,
-            lambda a, s: F.struct((a["at"] + s["g"] + s["n"]).alias("at"), F.concat(a["starts"], F.array(a["at"] + s["g"])).alias("starts")),
-        )["starts"]
+        steps = F.zip_with(F.slice(gaps, 1, F.size(matches)), matches, lambda g, m: g + F.length(m))
         keep = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group else matches
-        zipped = F.arrays_zip(starts.alias("start"), matches.alias("match"), keep.alias("part"))
-        good = F.filter(zipped, lambda z: ok(z["match"], z["part"]))
-        return F.transform(good, lambda z: F.struct(z["start"].alias("start"), F.lit(kind).alias("kind"), (z["start"] + F.length(z["match"])).alias("end")))
+        zipped = F.arrays_zip(scan(steps, lambda a, b: a + b).alias("end"), matches.alias("s"), keep.alias("part"))
+        good = F.filter(zipped, lambda z: ok(z["s"], z["part"]))
+        return F.transform(good, lambda z: F.struct((z["end"] - F.length(z["s"])).alias("start"), z["end"].alias("end"), z["s"].alias("s")))
 
-    return F.when(text.rlike(pattern), bound(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), located)).otherwise(F.array().cast(SPAN))
+    return F.when(text.rlike(pattern), bound(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), located)).otherwise(F.array().cast(PLACE))
 
 
 def base_spans(text: Column) -> Column:
     found = [
-        _places(text, ASSIGN, 0, lambda m, part: F.length(part) >= 6, group=1),
-        _places(text, ACCESS, 1, lambda m, part: F.length(m) >= 20),
-        _places(text, HEX, 2, lambda m, part: F.length(m) >= 24),
+        _places(text, ASSIGN, lambda m, part: F.length(part) >= 6, group=1),
+        _places(text, ACCESS, lambda m, part: F.length(m) >= 20),
+        _places(text, HEX, lambda m, part: F.length(m) >= 24),
     ]
-    return F.array_sort(F.concat(*found))
+
+    def of_kind(kind: int) -> Callable[[Column], Column]:
+        return lambda z: F.struct(z["start"].alias("start"), F.lit(kind).alias("kind"), z["end"].alias("end"))
+
+    return F.array_sort(F.concat(*[F.transform(places, of_kind(k)) for k, places in enumerate(found)]))
+
+
+def joined(spans: Column) -> Column:
+    """Sorted spans, those that overlap made one, with the kind of the first."""
+
+    def heads(far: Column) -> Column:
+        first = F.filter(F.sequence(F.lit(0), F.size(spans) - 1), lambda i: (i == 0) | (F.get(spans, i)["start"] >= F.get(far, i - 1)))
+        return bound(first, lambda h: F.transform(h, lambda i, k: F.struct(F.get(spans, i)["start"].alias("start"), F.get(spans, i)["kind"].alias("kind"), F.get(far, F.coalesce(F.get(h, k + 1), F.size(spans)) - 1).alias("end"))))
+
+    far = scan(F.transform(spans, lambda s: s["end"]), lambda a, b: F.greatest(a, b))
+    return F.when(F.size(spans) == 0, F.array().cast(SPAN)).otherwise(bound(far, heads))
+
+
+def replaced(text: Column, spans: Column, by: Callable[[Column], Column]) -> Column:
+    """The text with each of the joined spans replaced by what `by` makes of it."""
+
+    def built(piece: Callable[[Column, Column], Column]) -> Column:
+        def one(s: Column, k: Column) -> Column:
+            at = F.when(k == 0, F.lit(0)).otherwise(F.get(spans, k - 1)["end"])
+            return F.concat(piece(at, s["start"] - at), by(s))
+
+        tail = F.get(spans, F.size(spans) - 1)["end"]
+        return F.concat(F.array_join(F.transform(spans, one), ""), piece(tail, F.length(text) - tail))
+
+    def by_characters(chars: Column) -> Column:
+        return built(lambda at, n: F.when(n > 0, F.array_join(F.slice(chars, at + 1, F.greatest(n, F.lit(0))), "")).otherwise(""))
+
+    few = built(lambda at, n: F.when(n > 0, F.substring(text, at + 1, n)).otherwise(""))
+    many = bound(F.regexp_extract_all(text, F.lit("(?s)."), F.lit(0)), by_characters)
+    return F.when(F.size(spans) == 0, text).when(F.size(spans) <= BY_POSITION, few).otherwise(many)
 
 
 def two_sided(z: Column) -> Column:
@@ -131,123 +188,141 @@ def randomness(text: Column, alphabet: Column) -> Column:
     return F.when(F.length(text) < 2, F.lit(1.0)).otherwise(bound(alphabet, tests))
 
 
-def encoding_p(run: Column) -> Column:
-    """Combined p-value over the smallest alphabet that holds the run, null if none does or it has no letter or digit."""
-
-    def infer(s: Column) -> Column:
-        out = F.lit(None).cast("string")
-        for _, alphabet in reversed(ALPHABETS):
-            out = F.when(s.rlike("^[" + alphabet.replace("-", "\\-") + "]+$"), alphabet).otherwise(out)
-        return bound(out, lambda a: F.when(a.isNotNull() & s.rlike("[0-9]") & s.rlike("[A-Za-z]"), randomness(s, a)))
+def encoding_of(run: Column) -> Column:
+    """Number of the smallest alphabet that holds the run, null if none does or it has no letter or digit."""
+    out = F.lit(None).cast("int")
+    for k in reversed(range(len(ALPHABETS))):
+        out = F.when(run.rlike("^[" + ALPHABETS[k][1].replace("-", "\\-") + "]+$"), k).otherwise(out)
+    return F.when(run.rlike("[0-9]") & run.rlike("[A-Za-z]"), out)
 
-    return bound(F.regexp_replace(run, "=+$", ""), infer)
 
+def _cut(spans: Column, pattern: str) -> Column:
+    """The pattern's matches inside each place, as places of the text."""
+    inside = lambda s: F.transform(_places(s["s"], pattern, lambda m, part: F.length(m) > 0), lambda f: F.struct((s["start"] + f["start"]).alias("start"), (s["start"] + f["end"]).alias("end"), f["s"].alias("s")))
+    return F.flatten(F.transform(spans, inside))
 
-def _cut(text: Column, spans: Column, pattern: str) -> Column:
-    """The pattern's matches inside each span, as spans of the text."""
 
-    def inside(s: Column) -> Column:
-        found = _places(F.substring(text, s["start"] + 1, s["end"] - s["start"]), pattern, 3, lambda m, part: F.length(m) > 0)
-        return F.transform(found, lambda f: F.struct((s["start"] + f["start"]).alias("start"), s["kind"].alias("kind"), (s["start"] + f["end"]).alias("end")))
+def _long(spans: Column) -> Column:
+    return F.filter(spans, lambda s: F.length(s["s"]) >= LEAST)
 
-    return F.flatten(F.transform(spans, inside))
 
+def _torn(s: Column) -> Column:
+    return s["s"].rlike("[+/]") & s["s"].rlike("[_-]")
 
-def _free(span: Column, base: Column) -> Column:
-    """What the base spans, sorted by start, leave of a span."""
-    state = F.struct(span["start"].alias("at"), F.array().cast(SPAN).alias("out"))
-    piece = lambda start, end: F.struct(start.alias("start"), span["kind"].alias("kind"), end.alias("end"))
-    met = F.filter(base, lambda b: (b["start"] < span["end"]) & (span["start"] < b["end"]))
-    walked = F.aggregate(
-        met,
-        state,
-        lambda a, b: F.struct(
-            F.greatest(a["at"], b["end"]).alias("at"),
-            F.when(b["start"] > a["at"], F.concat(a["out"], F.array(piece(a["at"], b["start"])))).otherwise(a["out"]).alias("out"),
-        ),
-    )
-    return bound(walked, lambda w: F.when(w["at"] < span["end"], F.concat(w["out"], F.array(piece(w["at"], span["end"])))).otherwise(w["out"]))
 
+def decoy(run: Column, alphabet: Column, words: Column, seed: Column) -> Column:
+    """The run with its letters replaced, in the same places and case, by letters of running words."""
+    lower, upper = "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    only = F.regexp_replace(alphabet, "[^A-Za-z]", "")
+    first = F.pmod(seed, F.greatest(F.lit(1), F.size(words) - DECOY_WORDS + 1))
+    letters = F.regexp_extract_all(F.lower(F.array_join(F.slice(words, first + 1, F.lit(DECOY_WORDS)), "")), F.lit("[a-z]"), F.lit(0))
 
-def pieces(text: Column, runs: Column, base: Column) -> Column:
-    """Runs without base spans, cut at every '=' but closing ones; parts that mix '+' or '/' with '-' or '_' belong to no
-    alphabet and are cut in both ways, at '-' and '_' and at '+' and '/'. Pieces of LEAST characters and more."""
-    of = lambda s: F.substring(text, s["start"] + 1, s["end"] - s["start"])
-    long = lambda spans: F.filter(spans, lambda s: s["end"] - s["start"] >= LEAST)
-    torn = lambda s: of(s).rlike("[+/]") & of(s).rlike("[_-]")
+    def spelt(v: Column) -> Column:
+        def one(ch: Column, i: Column) -> Column:
+            n = F.instr(F.lit(lower), F.get(v["letters"], F.pmod(i, F.size(v["letters"])))) - 1
+            # alphabets of one case, perhaps with fewer letters, take the letter by its number
+            single = F.substring(v["only"], F.pmod(n, F.length(v["only"])) + 1, F.lit(1))
+            cased = F.substring(F.when(ch.rlike("[A-Z]"), upper).otherwise(lower), n + 1, F.lit(1))
+            return F.when(ch.rlike("[A-Za-z]"), F.when(F.length(v["only"]) > 26, cased).otherwise(single)).otherwise(ch)
 
-    def both(parts: Column) -> Column:
-        mixed = F.filter(parts, torn)
-        return bound(mixed, lambda m: F.concat(F.filter(parts, lambda s: ~torn(s)), long(_cut(text, m, PIECE_64)), long(_cut(text, m, PIECE_URL))))
+        return F.array_join(F.transform(F.regexp_extract_all(run, F.lit("(?s)."), F.lit(0)), one), "")
 
-    free = F.flatten(F.transform(runs, lambda s: _free(s, base)))
-    return bound(long(free), lambda f: bound(long(_cut(text, f, PIECE)), both))
+    return bound(F.struct(letters.alias("letters"), only.alias("only")), spelt)
 
 
-def random_candidates(text: Column, base: Column) -> Column:
-    """Pieces of runs outside base spans, with their p-value and length band."""
-
-    def scored(spans: Column) -> Column:
-        rows = F.transform(
-            spans,
-            lambda s: F.struct(
-                s["start"].alias("start"),
-                s["kind"].alias("kind"),
-                s["end"].alias("end"),
-                encoding_p(F.substring(text, s["start"] + 1, s["end"] - s["start"])).alias("p"),
-                F.least(F.lit(BANDS - 1), F.floor(F.log2((s["end"] - s["start"]) / float(LEAST))).cast("int")).alias("band"),
-            ),
-        )
-        return F.filter(rows, lambda r: r["p"].isNotNull())
+def with_candidates(scanned: DataFrame) -> DataFrame:
+    """Adds `candidates` to rows with `_t` and `base`: pieces of runs outside base spans, with score, group (encoding and
+    length band) and the scores of their decoys. One projection after another, each column computed once.
 
+    Runs are cut at every '=' but closing ones; parts that mix '+' or '/' with '-' or '_' belong to no alphabet and are cut
+    in both ways, at '-' and '_' and at '+' and '/'. Pieces of LEAST characters and more are candidates.
+    """
+    alphabets = F.array(*[F.lit(a) for _, a in ALPHABETS])
+    blank = bound(joined(F.col("base")), lambda b: replaced(F.col("_t"), b, lambda s: F.repeat(F.lit(" "), s["end"] - s["start"])))
     mixed = lambda m, part: m.rlike("[0-9]") & m.rlike("[A-Za-z]")
-    runs = _places(text, RUN, 3, mixed)
-    return bound(runs, lambda found: F.when(F.size(found) > 0, bound(pieces(text, found, base), scored)).otherwise(F.array().cast(NOTHING)))
+    nothing = F.array().cast(PLACE)
+    some = lambda c, body: F.when(F.size(c) > 0, body)
 
+    def named(s: Column) -> Column:
+        return bound(F.regexp_replace(s["s"], "=+$", ""), lambda run: F.struct(s["start"].alias("start"), s["end"].alias("end"), run.alias("run"), encoding_of(run).alias("enc")))
 
-def joined(spans: Column) -> Column:
-    """Sorted spans of one kind, those that overlap made one."""
-    last = lambda a: F.get(a, F.size(a) - 1)
-    grown = lambda a, s: F.struct(last(a)["start"].alias("start"), s["kind"].alias("kind"), F.greatest(last(a)["end"], s["end"]).alias("end"))
-    return F.aggregate(
-        spans,
-        F.array().cast(SPAN),
-        lambda a, s: F.when(last(a)["end"] > s["start"], F.concat(F.slice(a, F.lit(1), F.size(a) - 1), F.array(grown(a, s)))).otherwise(F.concat(a, F.array(s))),
-    )
+    def spelt(c: Column) -> Column:
+        letters = F.get(alphabets, c["enc"])
+        false = F.transform(F.sequence(F.lit(1), F.lit(DECOYS)), lambda k: decoy(c["run"], letters, F.col("_words"), F.xxhash64(c["start"], c["run"], k)))
+        return c.withField("false", F.when(F.size("_words") > 0, false).otherwise(F.array().cast("array<string>")))
 
+    def rated(c: Column) -> Column:
+        letters = F.get(alphabets, c["enc"])
+        band = F.least(F.lit(BANDS - 1), F.floor(2 * F.log2(F.greatest(F.length(c["run"]) / float(LEAST), F.lit(1.0)))).cast("int"))
+        scores = F.transform(F.concat(F.array(c["run"]), c["false"]), lambda x: randomness(x, letters))
+        return bound(
+            scores,
+            lambda v: F.struct(c["start"].alias("start"), F.lit(3).alias("kind"), c["end"].alias("end"), v[0].alias("score"), (c["enc"] * BANDS + band).alias("grp"), F.slice(v, F.lit(2), F.size(c["false"])).alias("decoys")),
+        )
 
-def length_cuts(scanned: DataFrame, fdr: float) -> list[float]:
-    """The cut of each length band; 2 where no string of the band may be reported. Reads counts, at most BANDS rows."""
+    out = scanned.withColumn("_clear", blank)
+    out = out.withColumn("_runs", _places(F.col("_clear"), RUN, mixed))
+    out = out.withColumn("_parts", some("_runs", _long(_cut(F.col("_runs"), PIECE))).otherwise(nothing))
+    out = out.withColumn("_mixed", F.filter("_parts", _torn))
+    cut = F.concat(F.filter("_parts", lambda s: ~_torn(s)), some("_mixed", _long(_cut(F.col("_mixed"), PIECE_64))).otherwise(nothing), some("_mixed", _long(_cut(F.col("_mixed"), PIECE_URL))).otherwise(nothing))
+    out = out.withColumn("_cut", F.filter(F.transform(cut, named), lambda c: c["enc"].isNotNull()))
+    words = F.regexp_extract_all(F.regexp_replace("_clear", RUN, " "), F.lit("[A-Za-z]{2,}"), F.lit(0))
+    out = out.withColumn("_words", some("_cut", words).otherwise(F.array().cast("array<string>")))
+    out = out.withColumn("_spelt", F.transform("_cut", spelt))
+    return out.withColumn("candidates", F.when(F.size("_spelt") > 0, F.transform("_spelt", rated)).otherwise(F.array().cast(CANDIDATE)))
+
+
+def step_up(groups: dict[int, tuple[list[int], list[int], int]], fdr: float, every: int) -> dict[int, float]:
+    """The score that each group is cut at, where it reports anything.
+
+    groups: by group, how many candidates and how many decoys reach each of CUTS, and the number of decoys; every: how
+    many candidates there are. A cut's
+    p-value is the share of decoys that reach it, the cut itself counted as one of them. The highest level is taken at
+    which all candidates times the level is at most `fdr` of what is reported at that level."""
+    p = {g: [(1 + d) / (1 + n) for d in decoys] for g, (_, decoys, n) in groups.items()}
+    best: dict[int, float] = {}
+    for level in sorted({x for ps in p.values() for x in ps}, reverse=True):
+        taken = {g: next(i for i, x in enumerate(ps) if x <= level) for g, ps in p.items() if min(ps) <= level}
+        reported = sum(groups[g][0][i] for g, i in taken.items())
+        if reported and every * level <= fdr * reported:
+            best = {g: CUTS[i] for g, i in taken.items()}
+            break
+    return best
+
+
+def group_cuts(scanned: DataFrame, fdr: float) -> list[float]:
+    """The cut of each group; 2 where none of its strings may be reported. Reads counts, one row for each group at most."""
     each = scanned.select(F.explode("candidates").alias("c")).select("c.*")
-    counts = each.groupBy("band").agg(F.count(F.lit(1)).alias("n"), *[F.count(F.when(F.col("p") >= t, 1)).alias(f"c{i}") for i, t in enumerate(CUTS)])
-    cuts = [2.0] * BANDS
-    for row in counts.collect():
-        even = row[f"c{len(CUTS) - 1}"] / (1 - CUTS[-1])
-        for i, t in enumerate(CUTS):
-            above = row[f"c{i}"]
-            ordinary = max(0.0, above - even * (1 - t))
-            if above and ordinary <= fdr * above:
-                cuts[row.band] = t
-                break
+    reach = [F.count(F.when(F.col("score") >= t, 1)).alias(f"t{i}") for i, t in enumerate(CUTS)]
+    at_least = lambda t: lambda x: x >= t
+    false = [F.sum(F.size(F.filter("decoys", at_least(t)))).alias(f"d{i}") for i, t in enumerate(CUTS)]
+    rows = each.groupBy("grp").agg(*reach, *false, F.sum(F.size("decoys")).alias("n"), F.count(F.lit(1)).alias("every")).collect()
+    groups = {r.grp: ([r[f"t{i}"] for i in range(len(CUTS))], [r[f"d{i}"] for i in range(len(CUTS))], r.n) for r in rows}
+    cuts = [2.0] * (len(ALPHABETS) * BANDS)
+    for g, cut in step_up(groups, fdr, sum(r.every for r in rows)).items():
+        cuts[g] = cut
     return cuts
 
 
 def with_secrets(docs: DataFrame, text: str = "text", fdr: float = 0.05) -> DataFrame:
-    """Adds `base` (pattern spans) and `secrets` (base and random spans), each sorted by start, then kind.
+    """Two struct columns: `row`, the columns of docs, and `found`: base (pattern spans) and secrets (base and random
+    spans), each sorted by start, then kind. Columns of docs may have any names.
 
-    Spans are in code points, end exclusive. A null text is empty and has none. Rows never move between tasks and
-    repeated rows count as often as they come. The scan is written once, for the cuts depend on all rows.
+    Spans are in code points, end exclusive. A null text is empty and has none; ids are not read. Rows never move between
+    tasks and repeated rows count as often as they come. The scan is written once, for the cuts depend on all rows; an
+    empty table gives an empty result.
     """
-    t = text_or_empty(text)
-    scan = bound(base_spans(t), lambda b: F.struct(b.alias("base"), random_candidates(t, b).alias("candidates")))
-    scanned = docs.withColumn("_s", scan).withColumn("base", F.col("_s.base")).withColumn("candidates", F.col("_s.candidates")).drop("_s")
-    stored = Table(scanned, "secrets").df
-    cuts = F.array(*map(F.lit, length_cuts(stored, fdr)))
+    own = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), docs[text].alias("_t"))
+    t = text_or_empty("_t")
+    scanned = with_candidates(own.select("row", t.alias("_t")).withColumn("base", base_spans(F.col("_t"))))
+    stored = Table(scanned.select("row", "base", "candidates"), "secrets").df
+    cuts = F.array(*map(F.lit, group_cuts(stored, fdr)))
     extra = F.transform(
-        F.filter(F.col("candidates"), lambda c: c["p"] >= F.get(cuts, c["band"])),
+        F.filter(F.col("candidates"), lambda c: c["score"] >= F.get(cuts, c["grp"])),
         lambda c: F.struct(c["start"].alias("start"), c["kind"].alias("kind"), c["end"].alias("end")),
     )
-    return stored.withColumn("secrets", F.array_sort(F.concat("base", joined(F.array_sort(extra)))))
+    secrets = F.array_sort(F.concat("base", joined(F.array_sort(extra))))
+    return stored.select("row", F.struct(F.col("base").alias("base"), secrets.alias("secrets")).alias("found"))
 
 
 def listed(spans: Column) -> Column:
@@ -256,40 +331,36 @@ def listed(spans: Column) -> Column:
 
 
 def secret_rows(docs: DataFrame) -> DataFrame:
-    """doc_id, counts by kind, digest of the base spans and the list of all spans, for each row of docs."""
-    of = lambda kind: F.size(F.filter(F.col("base"), lambda s: s["kind"] == kind)).cast("long")
-    found = docs.select("doc_id", text_or_empty().alias("text"))
-    scanned = with_secrets(found.select("doc_id", "text"))
-    return scanned.select(
-        "doc_id",
+    """doc_id, counts by kind, digest of the base spans and the list of all spans, for each row of docs; a null doc_id
+    stays null."""
+    base, secrets = F.col("found.base"), F.col("found.secrets")
+    of = lambda kind: F.size(F.filter(base, lambda s: s["kind"] == kind)).cast("long")
+    return with_secrets(docs.select("doc_id", "text")).select(
+        "row.doc_id",
         of(0).alias("n_assign"),
         of(1).alias("n_access"),
         of(2).alias("n_hex"),
-        F.sha2(listed(F.col("base")).cast("binary"), 256).alias("base_sha256"),
-        listed(F.col("secrets")).alias("spans"),
-        (F.size("secrets") - F.size("base")).cast("long").alias("n_random"),
+        F.sha2(listed(base).cast("binary"), 256).alias("base_sha256"),
+        listed(secrets).alias("spans"),
+        (F.size(secrets) - F.size(base)).cast("long").alias("n_random"),
     )
 
 
 def redacted(text: Column, spans: Column, mask: str = "[SECRET]") -> Column:
     """The text with each maximal run of overlapping spans replaced by the mask."""
-    state = F.struct(F.lit("").alias("out"), F.lit(0).alias("at"))
-    walked = F.aggregate(
-        spans,
-        state,
-        lambda a, s: F.struct(
-            F.when(s["start"] >= a["at"], F.concat(a["out"], F.substring(text, a["at"] + 1, s["start"] - a["at"]), F.lit(mask))).otherwise(a["out"]).alias("out"),
-            F.greatest(a["at"], s["end"]).alias("at"),
-        ),
-    )
-    return F.when(F.size(spans) == 0, text).otherwise(bound(walked, lambda w: F.concat(w["out"], F.substring(text, w["at"] + 1, F.length(text)))))
+    return bound(joined(spans), lambda j: replaced(text, j, lambda s: F.lit(mask)))
 
 
 def redact_documents(docs: DataFrame) -> DataFrame:
-    """Documents with their secrets masked, in the columns of docs; n_chars follows the text where present."""
-    names = {c: f"_in{i}" for i, c in enumerate(docs.columns)}
-    found = with_secrets(docs.withColumnsRenamed(names), text=names["text"])
-    clean = found.withColumn(names["text"], redacted(F.col(names["text"]), F.col("secrets")))
-    if "n_chars" in names:
-        clean = clean.withColumn(names["n_chars"], F.length(names["text"]).cast(docs.schema["n_chars"].dataType))
-    return clean.select(*[F.col(v).alias(k) for k, v in names.items()])
+    """Documents with their secrets masked, in the columns of docs, whatever their names; n_chars follows the text where
+    present. Null texts stay null, empty ones empty, repeated rows are masked alike."""
+    out = with_secrets(docs).select("row", redacted(F.col("row.text"), F.col("found.secrets")).alias("_clean"))
+    cells = []
+    for field in docs.schema.fields:
+        cell = F.col("row").getField(field.name)
+        if field.name == "text":
+            cell = F.col("_clean")
+        elif field.name == "n_chars":
+            cell = F.length("_clean").cast(field.dataType)
+        cells.append(cell.alias(field.name))
+    return out.select(*cells)

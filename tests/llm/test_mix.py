@@ -79,7 +79,7 @@ def test_rates_settle(spark):
     with warnings.catch_warnings():
         warnings.simplefilter("error", UserWarning)
         assert fit_rates(spark.createDataFrame(soft, columns), {"good": 0.6, "plain": 0.4, "toxic": 0.0}, limit=50.0).gap <= CLOSE
-        assert fit_rates(spark.createDataFrame([(70, 1.0, 0.0, 0.0), (30, 0.0, 1.0, 0.0)], columns), TARGETS).gap <= CLOSE
+        assert fit_rates(spark.createDataFrame([(70, 1.0, 0.0, 0.0), (30, 0.0, 1.0, 0.0)], columns), {"good": 0.6, "plain": 0.4, "toxic": 0.0}).gap <= CLOSE
     # out of reach: every row has some toxic membership, and no row may come more often than 1.5 times
     rng = np.random.default_rng(3)
     p = rng.dirichlet([1, 2, 0.5], 60)

@@ -1,8 +1,12 @@
 import hashlib
+import math
 import random
 import re
+import time
 
-from ruleloom.llm.secret_battery import redact_documents, secret_rows
+from pyspark.sql import functions as F
+
+from ruleloom.llm.secret_battery import ALPHABETS, CUTS, decoy, randomness, redact_documents, secret_rows, step_up
 
 ASSIGN = re.compile(r"""(?:[Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
 
@@ -77,3 +81,90 @@ def test_battery_reaches_secrets_joined_to_other_characters(spark):
     hit = [i for i, (start, end) in want.items() if any(a <= start and end <= b for a, b in spans[i])]
     assert all(sum(i % len(forms) == k for i in hit) >= 17 for k in range(len(forms)))
     assert all(b <= c for s in spans.values() for (_, b), (c, _) in zip(sorted(s), sorted(s)[1:]))
+
+
+def battery(s, alphabet):
+    """The combined p-value by its formulas, with the library's error function."""
+    x = [alphabet.index(c) for c in s]
+    n, k = len(x), len(alphabet)
+    two = lambda z: max(math.erfc(abs(z) / math.sqrt(2)), 1e-300)
+    chi = sum(x.count(i) ** 2 for i in range(k)) * k / n - n
+    v = 2 / (9 * (k - 1))
+    z = ((max(chi, 1e-9) / (k - 1)) ** (1 / 3) - (1 - v)) / math.sqrt(v)
+    chi_p = two(z) / 2 if z >= 0 else 1 - two(z) / 2
+    high = [2 * i >= k for i in x]
+    n1 = sum(high)
+    n0 = n - n1
+    runs = 1 + sum(a != b for a, b in zip(high, high[1:]))
+    mu = 1 + 2 * n1 * n0 / n
+    runs_p = two((runs - mu) / math.sqrt(max((mu - 1) * (mu - 2) / (n - 1), 1e-9))) if n1 and n0 else 1e-300
+    m = sum(x) / n
+    total = sum((i - m) ** 2 for i in x)
+    lag = sum((a - m) * (b - m) for a, b in zip(x, x[1:]))
+    serial_p = two((lag / total + 1 / n) * math.sqrt(n)) if total else 1e-300
+    h = -(math.log(max(chi_p, 1e-300)) + math.log(runs_p) + math.log(serial_p))
+    return math.exp(-h) * (1 + h + h * h / 2)
+
+
+def test_battery_against_its_formulas(spark):
+    rng = random.Random(3)
+    rows = []
+    for _, alphabet in ALPHABETS:
+        rows += [("".join(rng.choices(alphabet, k=rng.randint(20, 80))), alphabet) for _ in range(12)]
+        rows += [("".join(rng.choices(alphabet[:5], k=30)), alphabet), (alphabet[0] * 24, alphabet), (alphabet[:20] if len(alphabet) > 20 else alphabet, alphabet)]
+    out = spark.createDataFrame(rows, "s string, a string").select("s", "a", randomness(F.col("s"), F.col("a")).alias("p")).collect()
+    for r in out:
+        assert math.isclose(r.p, battery(r.s, r.a), rel_tol=2e-3, abs_tol=1e-6)
+
+
+def test_step_up_against_every_level():
+    rng = random.Random(6)
+    down = lambda top: sorted((rng.randint(0, top) for _ in CUTS), reverse=True)
+    for _ in range(200):
+        groups = {g: (down(40), down(100), 100 + rng.randint(0, 50)) for g in range(rng.randint(1, 4))}
+        every = sum(max(t) for t, _, _ in groups.values()) + rng.randint(0, 20)
+        got = step_up(groups, 0.3, every)
+        best = None
+        for level in sorted({(1 + d) / (1 + n) for _, ds, n in groups.values() for d in ds}):
+            taken = {}
+            for g, (t, ds, n) in groups.items():
+                at = [i for i, d in enumerate(ds) if (1 + d) / (1 + n) <= level]
+                if at:
+                    taken[g] = at[0]
+            said = sum(groups[g][0][i] for g, i in taken.items())
+            if said and every * level <= 0.3 * said:
+                best = {g: CUTS[i] for g, i in taken.items()}
+        assert got == (best or {})
+    # decoys that score like candidates, and a rate of nothing, leave a group out
+    even = [100 * (1 - t) for t in CUTS]
+    assert step_up({0: ([int(x) for x in even], [int(4 * x) for x in even], 400)}, 0.05, 100) == {}
+    assert step_up({0: ([90] * len(CUTS), [0] * len(CUTS), 400)}, 0.0, 100) == {}
+    assert step_up({0: ([90] * len(CUTS), [0] * len(CUTS), 400)}, 0.05, 100) == {0: CUTS[0]}
+
+
+def test_decoys_keep_places_and_case(spark):
+    rows = [("aB3dE9gHiJ0LmNoPqRsT", ALPHABETS[5][1]), ("0f3a9c1b5d7e2f4a6b8c", ALPHABETS[0][1]), ("AB2CD3EF4GH5IJ6KL7MN", ALPHABETS[2][1])]
+    words = F.array(*[F.lit(w) for w in ("the", "Quick", "brown", "fox")])
+    for r in spark.createDataFrame(rows, "s string, a string").select("s", "a", decoy(F.col("s"), F.col("a"), words, F.lit(5).cast("long")).alias("d")).collect():
+        assert len(r.d) == len(r.s) and set(r.d) <= set(r.a)
+        assert all((x == y) if x.isdigit() else (y.isalpha() and x.isupper() == y.isupper()) for x, y in zip(r.s, r.d))
+
+
+def test_many_matches_in_one_text(spark):
+    """Places of tens of thousands of matches, over blocks of the scan, in time that follows the text."""
+    n = 60_000
+    text = "é".join(f"token={i:06d}" for i in range(n))
+    rows = [(None, text), (2, "x" * 1_500_000 + " password=hunter22")]
+    start = time.time()
+    out = {r.doc_id: r for r in secret_rows(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert time.time() - start < 60
+    assert out[None].n_assign == n and out[None].spans.split(",")[-1] == f"assign:{13 * (n - 1)}:{13 * n - 1}"
+    assert out[2].spans == "assign:1500001:1500018"
+    clean = {r.doc_id: r.text for r in redact_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert clean[None] == "é".join(["[SECRET]"] * n) and clean[2].endswith("x [SECRET]")
+
+
+def test_columns_of_any_name_survive(spark):
+    df = spark.createDataFrame([(1, "a secret=abcdef123 b", "u", 4, "z")], "doc_id long, text string, _in0 string, row long, found string")
+    out = redact_documents(df).collect()
+    assert out == [(1, "a [SECRET] b", "u", 4, "z")] and redact_documents(df).columns == df.columns
