@@ -3,7 +3,7 @@
 Line rules, first that fires names the verdict:
   punctuation  the line's last visible character is no end of a sentence, or marks outnumber half its words
   navigation   at least two menu separators
-  boilerplate  a phrase of the fixed list below
+  boilerplate  a phrase of the fixed list below, in English, German, French or Spanish
 A document is rejected when the dropped lines hold more than `most_lost` of its visible characters.
 """
 
@@ -36,6 +36,25 @@ FURNITURE = (
     "skip to content",
     "licensed under",
     "released under",
+    "alle rechte vorbehalten",
+    "cookies akzeptieren",
+    "datenschutzerklärung",
+    "nutzungsbedingungen",
+    "newsletter anmelden",
+    "zum inhalt springen",
+    "lizenziert unter",
+    "tous droits réservés",
+    "accepter les cookies",
+    "politique de confidentialité",
+    "conditions d.utilisation",
+    "aller au contenu",
+    "sous licence",
+    "todos los derechos reservados",
+    "aceptar cookies",
+    "política de privacidad",
+    "términos de uso",
+    "saltar al contenido",
+    "bajo licencia",
 )
 SPACES = "\t\n\x0b\x0c\r"
 WINDOW = 8
@@ -148,14 +167,21 @@ def quality_rows(docs: DataFrame) -> DataFrame:
 
 
 def clean_documents(docs: DataFrame) -> DataFrame:
-    """Kept documents with their failing lines removed, in the columns of docs; n_chars follows the text where present."""
+    """Kept documents with their failing lines removed, in the columns of docs, whatever their names; n_chars follows the
+    text where present. Null, empty and blank texts fail the base rule and go; repeated rows stay or go together; an
+    empty table stays empty."""
+    own = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), docs["text"].alias("_t"))
     # a generator between judging and filtering, or the optimizer would judge once for each of them
-    judged = with_quality(docs, keep_text=True).withColumn("quality", F.explode(F.array("quality")))
-    good = judged.filter(F.col("quality.kept"))
-    out = {"text": F.col("quality.clean")}
-    if "n_chars" in docs.columns:
-        out["n_chars"] = F.length(F.col("quality.clean")).cast(docs.schema["n_chars"].dataType)
-    return good.withColumns(out).select(*docs.columns)
+    judged = with_quality(own, text="_t", keep_text=True).withColumn("quality", F.explode(F.array("quality")))
+    cells = []
+    for field in docs.schema.fields:
+        cell = F.col("row").getField(field.name)
+        if field.name == "text":
+            cell = F.col("quality.clean")
+        elif field.name == "n_chars":
+            cell = F.length("quality.clean").cast(field.dataType)
+        cells.append(cell.alias(field.name))
+    return judged.filter(F.col("quality.kept")).select(*cells)
 
 
 _phrases = "|".join(FURNITURE)

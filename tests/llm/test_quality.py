@@ -39,3 +39,13 @@ def test_measures_and_cleaning(spark):
     kept = {r.doc_id: r for r in clean_documents(df.selectExpr("*", "0 as n_chars")).collect()}
     assert set(kept) == {1, 2} and kept[2].text == good and kept[2].n_chars == len(good)
     assert quality_rows(df.limit(0)).count() == 0
+
+
+def test_cleaning_keeps_columns_of_any_name(spark):
+    good = "\n".join(PROSE.format(i) for i in range(6))
+    rows = [(1, good + "\nHome | About | Terms | Help", 7, "mine", "r"), (None, good, 1, None, None), (3, None, 0, "x", "y"), (4, good + "\nTous droits réservés.", 0, "f", "g")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, n_chars int, quality string, row string")
+    out = {r.doc_id: r for r in clean_documents(df).collect()}
+    assert clean_documents(df).columns == df.columns and set(out) == {1, None, 4}
+    assert out[1] == (1, good, len(good), "mine", "r") and out[4] == (4, good, len(good), "f", "g")
+    assert clean_documents(df.limit(0)).count() == 0
