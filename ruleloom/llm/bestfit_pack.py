@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import numbered, text_or_empty
+from .common import Table, numbered, text_or_empty
 
 SIZES = (512, 1024, 2048, 4096)
 #: Rank blocks of a usual length, and of a length that holds at least one in HOT_SHARE pieces.
@@ -133,7 +133,8 @@ def pack_documents(
     """
     top = max(sizes)
     n = (word_count(text_or_empty()) if length is None else F.coalesce(length, F.lit(0))).cast("long")
-    rows = docs.select(F.col(key).alias("doc_id"), n.alias("n")).groupBy("doc_id", "n").agg(F.count(F.lit(1)).alias("_copies"))
+    # written, for the histogram and the placement both read it: texts are read and counted once
+    rows = Table(docs.select(F.col(key).alias("doc_id"), n.alias("n")).groupBy("doc_id", "n").agg(F.count(F.lit(1)).alias("_copies")), "lengths").df
     last = F.greatest(F.lit(0), F.ceil(F.col("n") / top).cast("long") - 1)
     cut = rows.select("doc_id", "n", "_copies", F.explode(F.sequence(F.lit(0).cast("long"), last)).alias("piece"))
     pieces = cut.select("doc_id", "piece", (F.col("piece") * top).alias("first_token"), F.least(F.lit(top).cast("long"), F.col("n") - F.col("piece") * top).alias("n_tokens"), "_copies")
