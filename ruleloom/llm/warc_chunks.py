@@ -1,10 +1,11 @@
 """WARC archives written and read as a table of chunks.
 
 A payload travels as rows (record, chunk number, bytes) of at most CHUNK bytes; writers and readers hold one chunk at a
-time and carry the digest along, so no record is ever whole in their memory. Each record is a gzip member of its own, as
-usual for WARC. A file holds the records of one task; it
-is written under a name of its own attempt, and only the table of finished files tells readers where to look, so lost
-or repeated tasks leave nothing behind that is read.
+time and carry the digest along. The writer cuts an Arrow cell into chunks by offsets, without copying it, and hashes and
+compresses chunk by chunk, first into the digest, then into the archive; so beyond the cell that the table itself brings
+no record is whole in memory. Each record is a gzip member of its own, as usual for WARC. A file holds the records of one
+task; it is written under a name of its own attempt, and only the table of finished files tells readers where to look, so
+lost or repeated tasks leave nothing behind that is read.
 """
 
 from __future__ import annotations
@@ -16,12 +17,13 @@ import uuid
 import zlib
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Table, scratch_path, sha_hex, text_or_empty
-from .line_rules import bound
+from .common import Table, scratch_path
+from .shingles import text_buffers
 
 CHUNK = 256 * 1024
 #: Payloads below this many bytes are never revisits.
@@ -50,14 +52,28 @@ def _open(path: str, mode: str):
     return system.open_input_file(inner)
 
 
-def payload_chunks(payload: Column, size: int = CHUNK) -> Column:
-    """array<struct<chunk, n_chunks, bytes>> of a binary; an empty payload has one empty chunk."""
-    total = F.octet_length(payload)
-    n = F.greatest(F.lit(1), F.ceil(total / size).cast("int"))
-    return F.transform(
-        F.sequence(F.lit(0), n - 1),
-        lambda i: F.struct(i.alias("chunk"), n.alias("n_chunks"), F.substring(payload, i * size + 1, F.lit(size)).alias("bytes")),
-    )
+def pieces(buffer: memoryview, size: int = CHUNK) -> Iterator[memoryview]:
+    """Views of at most `size` bytes, one after another; an empty payload has one empty piece."""
+    for at in range(0, max(1, len(buffer)), size):
+        yield buffer[at : at + size]
+
+
+def digests(pages: DataFrame, size: int = CHUNK) -> DataFrame:
+    """(page_id, digest, n_bytes) of pages (page_id, html): SHA-256 carried from chunk to chunk."""
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            data, offsets = text_buffers(batch.column("html"))
+            view = memoryview(data)
+            found = []
+            for lo, hi in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True):
+                running = hashlib.sha256()
+                for piece in pieces(view[lo:hi], size):
+                    running.update(piece)
+                found.append(running.hexdigest())
+            yield pa.RecordBatch.from_arrays([batch.column("page_id"), pa.array(found, pa.string()), pa.array(np.diff(offsets), pa.int64())], ["page_id", "digest", "n_bytes"])
+
+    return pages.select(F.col("page_id").cast("long").alias("page_id"), "html").mapInArrow(scan, "page_id long, digest string, n_bytes long")
 
 
 def revisits(pages: DataFrame) -> DataFrame:
@@ -95,33 +111,47 @@ def _header(row: dict) -> bytes:
     return b"\r\n".join(lines) + b"\r\n\r\n"
 
 
+#: Rows of an Arrow batch of whole pages.
+PAGE_ROWS = 200
+
+
 def write_archives(pages: DataFrame, folder: str) -> DataFrame:
-    """Writes (page_id, url, html) as WARC files under folder; the finished files as (path, n_records, n_bytes)."""
-    body = text_or_empty("html")
-    known = pages.select("page_id", "url", "html", sha_hex(body).alias("digest"), F.octet_length(body).cast("long").alias("n_bytes"))
-    marks = revisits(known.select("page_id", "digest", "n_bytes").distinct()).select(F.col("page_id").alias("_p"), F.col("digest").alias("_d"), "refers_to")
-    told = known.join(marks, known["page_id"].eqNullSafe(marks["_p"]) & (known["digest"] == marks["_d"]))
-    payload = F.when(F.col("refers_to").isNull(), body).otherwise(F.lit("")).cast("binary")
-    rows = told.select("page_id", "url", "digest", "n_bytes", "refers_to", F.explode(bound(payload, lambda p: payload_chunks(p))).alias("c")).select("page_id", "url", "digest", "n_bytes", "refers_to", "c.*")
+    """Writes (page_id, url, html) as WARC files under folder; the finished files as (path, n_records, n_bytes).
+
+    Only ids and digests are shuffled to find what a page revisits; the marks of revisits, which a page's task looks up by
+    its id, meet the pages in a join, and the payload then goes from its cell into the archive."""
+    own = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html")
+    known = Table(digests(own), "page-digests", PAGE_ROWS).df
+    told = revisits(known.distinct()).filter("refers_to IS NOT NULL").select(F.col("page_id").alias("_p"), F.col("digest").alias("_d"), "refers_to")
+    # several payloads under one page_id are told apart by their digests, in the writer
+    marks = told.groupBy("_p").agg(F.map_from_entries(F.collect_list(F.struct("_d", "refers_to"))).alias("marks"))
+    rows = own.join(marks, F.col("page_id") == F.col("_p"), "left").select("page_id", "url", "html", F.map_keys("marks").alias("same"), F.map_values("marks").alias("refers"))
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out, path, records, written = None, f"{folder}/{uuid.uuid4().hex}.warc.gz", 0, 0
         try:
             for batch in batches:
-                out = out or (_open(path, "wb") if batch.num_rows else None)
-                heads = batch.select(["page_id", "url", "digest", "n_bytes", "refers_to"])
-                chunks, of = batch.column("chunk").to_pylist(), batch.column("n_chunks").to_pylist()
-                pieces = batch.column("bytes")
-                for i, (chunk, n) in enumerate(zip(chunks, of, strict=True)):
-                    if chunk == 0:
-                        member = zlib.compressobj(1, zlib.DEFLATED, 31)
-                        written += out.write(member.compress(_header(heads.slice(i, 1).to_pylist()[0])))
-                        records += 1
-                    piece = pieces[i].as_buffer()
-                    if piece.size:
-                        written += out.write(member.compress(piece))
-                    if chunk + 1 == n:
-                        written += out.write(member.compress(b"\r\n\r\n") + member.flush())
+                if not batch.num_rows:
+                    continue
+                out = out or _open(path, "wb")
+                data, offsets = text_buffers(batch.column("html"))
+                view = memoryview(data)
+                heads = batch.select(["page_id", "url", "same", "refers"])
+                for i in range(batch.num_rows):
+                    payload = view[int(offsets[i]) : int(offsets[i + 1])]
+                    running = hashlib.sha256()
+                    for piece in pieces(payload):
+                        running.update(piece)
+                    head = heads.slice(i, 1).to_pylist()[0]
+                    head |= {"digest": running.hexdigest(), "n_bytes": len(payload)}
+                    head["refers_to"] = dict(zip(head["same"] or [], head["refers"] or [], strict=True)).get(head["digest"])
+                    member = zlib.compressobj(1, zlib.DEFLATED, 31)
+                    written += out.write(member.compress(_header(head)))
+                    records += 1
+                    if head["refers_to"] is None:
+                        for piece in pieces(payload):
+                            written += out.write(member.compress(piece))
+                    written += out.write(member.compress(b"\r\n\r\n") + member.flush())
         finally:
             if out:
                 out.close()
@@ -238,7 +268,7 @@ def archive_round_trip(spark: SparkSession, pages: DataFrame) -> DataFrame:
     response's length and digest are those of the bytes read; a revisit has its response's, from its own headers.
     """
     folder = scratch_path(spark, "warc")
-    files = Table(write_archives(pages.select("page_id", "url", "html"), folder), "archives").df
+    files = Table(write_archives(pages.select("page_id", "url", "html"), folder), "archives", PAGE_ROWS).df
     ends = read_archives(files, with_bytes=False).filter("last")
     own = F.col("record_type") == "response"
     number = lambda c: F.when(F.col(c) != "None", F.col(c)).cast("long")
