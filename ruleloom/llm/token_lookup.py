@@ -2,8 +2,8 @@
 
 A byte-level BPE never merges across pre-tokens, so a text's count is the sum over its pre-tokens. Tier one is a
 broadcast table of frequent pre-tokens and their lengths; tier two is each worker's cache, filled by encoding what the
-table misses. Pre-tokens are never shuffled: only bounded summaries of each task meet when the table is chosen, and the
-table affects speed, never results.
+table misses. Pre-tokens are never shuffled: each task hands on one summary of bounded size, a few tasks merge those, and
+the driver merges what they found into the table, which affects speed, never results.
 """
 
 from __future__ import annotations
@@ -13,6 +13,7 @@ import uuid
 from collections import Counter
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -22,8 +23,8 @@ from .common import text_or_empty
 #: Entries of the broadcast table, and the longest pre-token in it: at most 65,536 * (64 bytes + overhead).
 TABLE_ENTRIES = 65_536
 LONGEST_ENTRY = 64
-#: A task's summary: pre-tokens kept while counting (lossy counting prunes beyond it) and handed on.
-SUMMARY_WORK, SUMMARY_OUT = 300_000, 20_000
+#: A task's summary: pre-tokens kept while counting (lossy counting prunes beyond it) and handed on; tasks that merge.
+SUMMARY_WORK, SUMMARY_OUT, MERGERS = 300_000, 20_000, 16
 #: Entries of a worker's cache of misses.
 CACHE_ENTRIES = 400_000
 #: Characters from which pre-tokens are counted one by one, not listed.
@@ -127,29 +128,77 @@ def _texts(batch: pa.RecordBatch, column: str) -> Iterator[str]:
     return (x.as_py() or "" for x in batch.column(column))
 
 
+def _summary(seen: Counter[str], most: int) -> pa.RecordBatch:
+    """One row: the most frequent pre-tokens and their counts, those that come once left out."""
+    best = [(k, v) for k, v in seen.most_common(most) if v > 1 and len(k) <= LONGEST_ENTRY]
+    pieces = pa.array([[k for k, _ in best]], pa.list_(pa.string()))
+    return pa.RecordBatch.from_arrays([pieces, pa.array([[v for _, v in best]], pa.list_(pa.int64()))], ["pieces", "n"])
+
+
+def _pruned(seen: Counter[str], most: int) -> Counter[str]:
+    """seen without its rarest pre-tokens, once there are too many."""
+    floor = 1
+    while len(seen) > most:
+        floor *= 2
+        seen = Counter({k: v for k, v in seen.items() if v >= floor})
+    return seen
+
+
+class Table:
+    """Pre-tokens and their lengths in tokens: one run of bytes, where each ends, and a number for each."""
+
+    def __init__(self, known: dict[str, int]):
+        coded = [k.encode() for k in known]
+        self.text = b"".join(coded)
+        self.ends = np.cumsum([len(c) for c in coded], dtype=np.int32) if coded else np.zeros(0, dtype=np.int32)
+        self.lengths = np.array(list(known.values()), dtype=np.uint16)
+
+    def unpacked(self) -> dict[str, int]:
+        at, out = 0, {}
+        for end, n in zip(self.ends.tolist(), self.lengths.tolist(), strict=True):
+            out[self.text[at:end].decode()] = n
+            at = end
+        return out
+
+
 def frequent_pieces(docs: DataFrame, text: str, path: str) -> dict[str, int]:
-    """The most frequent pre-tokens of all texts with their token counts; at most TABLE_ENTRIES of them."""
+    """The most frequent pre-tokens of all texts with their token counts; at most TABLE_ENTRIES of them. What travels is
+    one summary row of each task."""
 
     def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, special, cut, pieces = _library(path)
         seen: Counter[str] = Counter()
-        floor = 1
         for batch in batches:
             for t in _texts(batch, "t"):
                 for part in _plain_parts(t, special, cut)[0]:
                     if len(part) < LONG_TEXT:
                         seen.update(pieces.findall(part))
                     else:
-                        seen.update(m.group() for m in pieces.finditer(part))
-                    while len(seen) > SUMMARY_WORK:
-                        floor *= 2
-                        seen = Counter({k: v for k, v in seen.items() if v >= floor})
-        best = [(k, v) for k, v in seen.most_common(SUMMARY_OUT) if v > 1 and len(k) <= LONGEST_ENTRY]
-        yield pa.RecordBatch.from_pydict({"piece": pa.array([k for k, _ in best], pa.string()), "n": pa.array([v for _, v in best], pa.int64())})
-
-    summaries = docs.select(text_or_empty(text).alias("t")).mapInArrow(summarise, "piece string, n long")
-    best = summaries.groupBy("piece").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "piece").limit(TABLE_ENTRIES)
-    found = [r.piece for r in best.select("piece").toLocalIterator()]
+                        for m in pieces.finditer(part):
+                            seen[m.group()] += 1
+                            if len(seen) > 2 * SUMMARY_WORK:
+                                seen = _pruned(seen, SUMMARY_WORK)
+                    if len(seen) > SUMMARY_WORK:
+                        seen = _pruned(seen, SUMMARY_WORK)
+        yield _summary(seen, SUMMARY_OUT)
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: Counter[str] = Counter()
+        for batch in batches:
+            for names, counts in zip(batch.column("pieces"), batch.column("n"), strict=True):
+                for k, v in zip(names.as_py(), counts.as_py(), strict=True):
+                    seen[k] += v
+                if len(seen) > SUMMARY_WORK:
+                    seen = _pruned(seen, SUMMARY_WORK)
+        yield _summary(seen, TABLE_ENTRIES)
+
+    shape = "pieces array<string>, n array<long>"
+    summaries = docs.select(text_or_empty(text).alias("t")).mapInArrow(summarise, shape)
+    total: Counter[str] = Counter()
+    for row in summaries.repartition(MERGERS).mapInArrow(merge, shape).toLocalIterator():
+        for k, v in zip(row.pieces, row.n, strict=True):
+            total[k] += v
+    found = sorted(total, key=lambda k: (-total[k], k))[:TABLE_ENTRIES]
     coded = _library(path)[0].encode_batch(found, add_special_tokens=False)
     return {piece: len(c.ids) for piece, c in zip(found, coded, strict=True)}
 
@@ -160,13 +209,13 @@ def with_token_counts(docs: DataFrame, text: str = "text", out: str = "n_tokens"
     Rows are neither moved nor merged; other columns pass through whatever their names are.
     """
     path = path or tokenizer_path()
-    known = docs.sparkSession.sparkContext.broadcast(frequent_pieces(docs, text, path))
+    known = docs.sparkSession.sparkContext.broadcast(Table(frequent_pieces(docs, text, path)))
     tag = uuid.uuid4().hex
 
     @F.pandas_udf("long")
     def count(texts):
         if _worker.get("tag") != tag:
-            _worker["tag"], _worker["lengths"] = tag, PieceLengths(known.value, path)
+            _worker["tag"], _worker["lengths"] = tag, PieceLengths(known.value.unpacked(), path)
         lengths = _worker["lengths"]
         return texts.map(lambda t: count_tokens(t, lengths, path) if t else 0).astype("int64")
 
