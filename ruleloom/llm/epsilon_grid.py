@@ -2,11 +2,14 @@
 
 Cosine c is distance sqrt(2 - 2c) between unit vectors. Vectors are projected on leading principal axes (distances only
 shrink), put into grid cells as wide as that distance and sorted by cell, axis after axis. The sequence is cut into
-intervals; pairs of intervals whose boxes lie farther apart than the distance are never met, the others are joined
-recursively by halves, and the halves that remain are multiplied as matrices in double precision.
+intervals, and intervals into leaves, each with the box that holds it; boxes of FAN neighbours make up larger ones, up to
+one for the whole sequence. The join goes down this tree: pairs of boxes farther apart than the distance are skipped, the
+others are split into the pairs of their children. Only leaves that are left in a pair of intervals travel to its task,
+where intervals are joined by halves in the same way and what remains is multiplied as matrices in double precision.
 
 Equal vectors are one weighted vector first, and a task hands on a count for each vector and a spanning tree of what it
-linked, so no step holds all pairs of a group.
+linked, so no step holds all pairs of a group. How much is skipped depends on the vectors: clustered ones leave few pairs
+of intervals, isotropic ones of many dimensions lie within the distance of each other on any few axes and leave all.
 """
 
 from __future__ import annotations
@@ -25,6 +28,8 @@ from .components import components
 
 #: Leading principal axes, vectors of an interval that one task meets with another, and of a matrix product.
 AXES, INTERVAL, LEAF = 8, 4096, 256
+#: Boxes that make up one of the next level; an interval is one of FAN leaves.
+FAN = 16
 #: Slack for rounding in the bounds that skip pairs; pairs themselves are judged on the cosine alone.
 SLACK = 1e-9
 
@@ -74,7 +79,7 @@ def principal_axes(vectors: DataFrame, dim: int, axes: int) -> tuple[np.ndarray,
 
 
 def grid_sequence(vectors: DataFrame, dim: int, radius: float) -> DataFrame:
-    """Adds x0.. (projections) and block, the interval of the grid order that a vector falls in."""
+    """Adds x0.. (projections) and leaf, the FANth part of an interval of the grid order that a vector falls in."""
     axes = min(AXES, dim)
     mean, basis = principal_axes(vectors, dim, axes)
     columns = [f"x{k}" for k in range(axes)]
@@ -93,25 +98,40 @@ def grid_sequence(vectors: DataFrame, dim: int, radius: float) -> DataFrame:
     count = max(1, wide.count())
     parts = max(1, math.ceil(count / INTERVAL))
     order = [*[f"c{k}" for k in range(axes)], "id"]
-    return ranked(wide, order, "step", parts).withColumn("block", F.floor(F.col("step") / INTERVAL).cast("long"))
-
-
-def near_blocks(sequence: DataFrame, axes: int, radius: float) -> DataFrame:
-    """Pairs a <= b of intervals whose boxes are within the radius; found by neighbouring cells of the first axes."""
-    edges = [f(f"x{k}").alias(f"{n}{k}") for k in range(axes) for n, f in (("lo", F.min), ("hi", F.max))]
-    boxes = sequence.groupBy("block").agg(*edges)
-    lead = [f"c{k}" for k in range(min(3, axes))]
-    cells = sequence.select("block", *lead).distinct()
-    around = cells
-    for c in lead:
-        around = around.withColumn(c, F.explode(F.array(*[F.col(c) + d for d in (-1, 0, 1)])))
-    met = cells.withColumnRenamed("block", "b").join(around.withColumnRenamed("block", "a"), lead).filter("a <= b").select("a", "b").distinct()
-    left = boxes.select(F.col("block").alias("a"), *[F.col(f"{n}{k}").alias(f"a{n}{k}") for k in range(axes) for n in ("lo", "hi")])
-    right = boxes.select(F.col("block").alias("b"), *[F.col(f"{n}{k}").alias(f"b{n}{k}") for k in range(axes) for n in ("lo", "hi")])
-    gap = sum(
-        F.pow(F.greatest(F.lit(0.0), F.col(f"alo{k}") - F.col(f"bhi{k}"), F.col(f"blo{k}") - F.col(f"ahi{k}")), F.lit(2.0)) for k in range(axes)
-    )
-    return met.join(left, "a").join(right, "b").filter(gap <= radius * radius + SLACK).select("a", "b")
+    leaf = max(1, INTERVAL // FAN)
+    return ranked(wide, order, "step", parts).withColumn("leaf", F.floor(F.col("step") / leaf).cast("long"))
+
+
+def near_boxes(boxes: DataFrame, levels: int, axes: int, radius: float, down_to: int = 0) -> DataFrame:
+    """Pairs a <= b of boxes of level `down_to` that are within the radius, found from the root down. boxes: (id, lo0,
+    hi0, ...) of level 0; a box of level k holds FAN ** k of them."""
+    at = {0: boxes}
+    for k in range(1, levels + 1):
+        edges = [f(f"{n}{i}").alias(f"{n}{i}") for i in range(axes) for n, f in (("lo", F.min), ("hi", F.max))]
+        at[k] = at[k - 1].withColumn("id", F.floor(F.col("id") / FAN).cast("long")).groupBy("id").agg(*edges)
+    pairs = at[levels].select(F.col("id").alias("a"), F.col("id").alias("b"))
+    for k in range(levels - 1, down_to - 1, -1):
+        child = lambda c: F.explode(F.transform(F.sequence(F.lit(0), F.lit(FAN - 1)), lambda i: F.col(c) * FAN + i))
+        split = pairs.withColumn("b", child("b")).withColumn("a", child("a")).filter("a <= b")
+        left = at[k].select(F.col("id").alias("a"), *[F.col(f"{n}{i}").alias(f"a{n}{i}") for i in range(axes) for n in ("lo", "hi")])
+        right = at[k].select(F.col("id").alias("b"), *[F.col(f"{n}{i}").alias(f"b{n}{i}") for i in range(axes) for n in ("lo", "hi")])
+        gap = sum(F.pow(F.greatest(F.lit(0.0), F.col(f"alo{i}") - F.col(f"bhi{i}"), F.col(f"blo{i}") - F.col(f"ahi{i}")), F.lit(2.0)) for i in range(axes))
+        pairs = split.join(left, "a").join(right, "b").filter(gap <= radius * radius + SLACK).select("a", "b")
+    return pairs
+
+
+def near_leaves(sequence: DataFrame, axes: int, radius: float) -> DataFrame:
+    """(a, b, leaf): pairs a <= b of intervals, and the leaves of either that are within the radius of a leaf of the
+    other."""
+    edges = [f(f"x{i}").alias(f"{n}{i}") for i in range(axes) for n, f in (("lo", F.min), ("hi", F.max))]
+    boxes = Table(sequence.groupBy(F.col("leaf").alias("id")).agg(*edges), "boxes").df
+    last = boxes.agg(F.max("id")).first()[0] or 0
+    levels = 1
+    while FAN**levels <= last:
+        levels += 1
+    pairs = near_boxes(boxes, levels, axes, radius)
+    both = pairs.select(F.floor(F.col("a") / FAN).cast("long").alias("a"), F.floor(F.col("b") / FAN).cast("long").alias("b"), F.explode(F.array("a", "b")).alias("leaf"))
+    return both.distinct()
 
 
 class _Meeting:
@@ -167,15 +187,14 @@ def interval_links(sequence: DataFrame, pairs: DataFrame, dim: int, least: float
     """(id, links, root): for each meeting and vector, the weight it linked with and a tree edge of what hangs together."""
     axes = min(AXES, dim)
     columns = [f"x{k}" for k in range(axes)]
-    own = sequence.select("block", *[f"c{k}" for k in range(axes)], "id", "weight", "raw", *columns)
-    sides = pairs.select("a", "b", F.explode(F.array_distinct(F.array("a", "b"))).alias("block"))
-    dealt = own.join(sides, "block")
+    own = sequence.select("leaf", *[f"c{k}" for k in range(axes)], "id", "weight", "raw", *columns)
+    dealt = own.join(pairs, "leaf")
 
     def meet(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["block", *[f"c{k}" for k in range(axes)], "id"], ignore_index=True)
+        pdf = pdf.sort_values(["leaf", *[f"c{k}" for k in range(axes)], "id"], ignore_index=True)
         ids = pdf["id"].to_numpy()
         work = _Meeting(unit_rows(_matrix(pdf["raw"], dim)), pdf[columns].to_numpy(), pdf["weight"].to_numpy(), least, radius)
-        cut = int((pdf["block"] == pdf["a"]).sum())
+        cut = int((pdf["leaf"] // FAN == pdf["a"]).sum())
         whole = slice(0, len(pdf))
         if pdf["a"].iloc[0] == pdf["b"].iloc[0]:
             work.join(whole, whole)
@@ -205,7 +224,7 @@ def near_vectors(rows: DataFrame, key: str = "vec_id", vector: str = "embedding"
     for row in stored.select("dim").distinct().orderBy("dim").collect():
         part = stored.filter(F.col("dim") == row.dim).select("id", "weight", "raw")
         sequence = Table(grid_sequence(part, row.dim, radius), "grid").df
-        pairs = near_blocks(sequence, min(AXES, row.dim), radius)
+        pairs = near_leaves(sequence, min(AXES, row.dim), radius)
         links = interval_links(sequence, pairs, row.dim, least, radius)
         found = links if found is None else found.unionByName(links)
     if found is None:
