@@ -4,10 +4,15 @@ Each permutation gives two signature values, the least and the greatest image of
 half as many hash evaluations. Bands are cut from the minima and from the maxima. Two texts of similarity 0.8 miss all
 48 bands of 6 rows with a chance of 5e-7, more similar ones far less often.
 
-Buckets never turn into rows for their pairs. Texts whose buckets hang together form a group, and a group is compared
-on full sets inside a task, which hands on a tree of what it linked. Large groups are first compared with a few centers
-(stars); only texts that are still in different components then meet, tile by tile. So every pair of a shared bucket is
-confirmed, refuted on full sets, or already connected.
+Texts of equal sets are one class, a class one text. Buckets never turn into rows for their pairs. Texts whose buckets
+hang together form a group; a group of up to TILE texts is compared on full sets inside a task, which hands on a tree of
+what it linked. In larger groups texts first meet a few centers of their buckets (stars), which merges most of what is
+alike. Then only texts of one bucket and different components meet, in tiles of the bucket: by their signatures, of which
+a byte a value travels, and only those that these don't tell apart meet on full sets. So every pair of a shared bucket is
+confirmed, refuted, or already connected.
+
+Sets are sets of 64-bit hashes of shingles. Equal sets are told by their size and two 64-bit sums over them. Signatures
+refute a pair if they agree in less than the similarity less MARGIN, over six deviations of their 288 values.
 """
 
 from __future__ import annotations
@@ -29,6 +34,8 @@ BANDS, ROWS = 48, 6
 #: Rounds of comparisons with centers before the rest of a large group meets, and centers tried per text and round. A
 #: round more merges more of a very large group, at the price of a dozen jobs.
 STAR_ROUNDS, CENTERS = 1, 2
+#: Similarity that signatures may lack and not refute a pair, and copies of the table of classes that members meet it by.
+MARGIN, SALTS = 0.15, 16
 
 
 class MinMax:
@@ -45,33 +52,37 @@ class MinMax:
         self.salt = mix(np.arange(1, bands + 1, dtype=np.uint64))
         self.weight = mix(np.arange(1001, 1001 + rows, dtype=np.uint64)) | np.uint64(1)
 
-    def keys(self, shingles: np.ndarray) -> np.ndarray:
-        """One bucket key for each band."""
+    def keys(self, shingles: np.ndarray) -> tuple[np.ndarray, bytes]:
+        """One bucket key for each band, and the lowest byte of a mix of each value."""
         lanes = (shingles >> np.uint64(32)).astype(np.uint32)
         low = high = None
         for at in range(0, len(lanes), 2048):
             images = (lanes[at : at + 2048] ^ self.flip) * self.turn
             a, b = images.min(axis=1), images.max(axis=1)
             low, high = (a, b) if low is None else (np.minimum(low, a), np.maximum(high, b))
-        values = np.concatenate([low, high]).astype(np.uint64).reshape(self.bands, self.rows)
-        return mix((values * self.weight).sum(axis=1, dtype=np.uint64) ^ self.salt)
+        values = np.concatenate([low, high]).astype(np.uint64)
+        bands = values.reshape(self.bands, self.rows)
+        return mix((bands * self.weight).sum(axis=1, dtype=np.uint64) ^ self.salt), mix(values).astype(np.uint8).tobytes()
 
 
 def signatures(docs: DataFrame, words: int, bands: int, rows: int) -> DataFrame:
-    """id, n (size of the shingle set), d1 and d2 (digest of the set) and keys (bucket keys) for each row (id, text)."""
+    """id, n (size of the shingle set), d1 and d2 (digest of the set), keys (bucket keys) and sig (a byte for each value)
+    for each row (id, text)."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         minmax = MinMax(bands, rows)
         with np.errstate(over="ignore"):
             for batch in batches:
                 data, offsets = text_buffers(batch.column("text"))
-                n, d1, d2, keys = [], [], [], []
+                n, d1, d2, keys, sig = [], [], [], [], []
                 for ws in word_hashes(data, offsets):
                     s = shingle_set(ws, words)
                     n.append(len(s))
                     d1.append(s.sum(dtype=np.uint64) if len(s) else np.uint64(0))
                     d2.append(mix(s ^ np.uint64(0xA5A5A5A5A5A5A5A5)).sum(dtype=np.uint64) if len(s) else np.uint64(0))
-                    keys.append(minmax.keys(s) if len(s) else np.zeros(0, dtype=np.uint64))
+                    own, low = minmax.keys(s) if len(s) else (np.zeros(0, dtype=np.uint64), b"")
+                    keys.append(own)
+                    sig.append(low)
                 flat = np.concatenate(keys) if keys else np.zeros(0, dtype=np.uint64)
                 bounds = np.concatenate([[0], np.cumsum([len(k) for k in keys])]).astype(np.int32)
                 yield pa.RecordBatch.from_arrays(
@@ -81,11 +92,12 @@ def signatures(docs: DataFrame, words: int, bands: int, rows: int) -> DataFrame:
                         pa.array(np.array(d1, dtype=np.uint64).view(np.int64)),
                         pa.array(np.array(d2, dtype=np.uint64).view(np.int64)),
                         pa.ListArray.from_arrays(pa.array(bounds), pa.array(flat.view(np.int64))),
+                        pa.array(sig, pa.binary()),
                     ],
-                    ["id", "n", "d1", "d2", "keys"],
+                    ["id", "n", "d1", "d2", "keys", "sig"],
                 )
 
-    return docs.select("id", "text").mapInArrow(sign, "id long, n long, d1 long, d2 long, keys array<long>")
+    return docs.select("id", "text").mapInArrow(sign, "id long, n long, d1 long, d2 long, keys array<long>, sig binary")
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
@@ -123,15 +135,18 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
     rows_in = docs.select(F.col(key).cast("long").alias("id"), F.col(text).alias("text"))
     signed = Table(signatures(rows_in, words, bands, rows), "signatures", TEXT_ROWS).df
     sets = signed.filter("n > 0 AND id IS NOT NULL")
-    classes = sets.groupBy("d1", "d2", "n").agg(F.min("id").alias("rep"))
-    member = sets.select("id", "d1", "d2", "n").join(classes, ["d1", "d2", "n"]).select("id", "rep").filter("id <> rep").distinct()
+    classes = Table(sets.groupBy("d1", "d2", "n").agg(F.min("id").alias("rep"), F.max("id").alias("top")), "classes").df
+    # members meet their class under a salt, so that a class with a third of all rows is met by many tasks
+    salted = classes.filter("rep <> top").select("d1", "d2", "n", "rep", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    each = sets.select("id", "d1", "d2", "n", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int").alias("salt"))
+    member = each.join(salted, ["d1", "d2", "n", "salt"]).select("id", "rep").filter("id <> rep").distinct()
     reps = sets.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi")
     rows_by_key = reps.select(F.explode("keys").alias("key"), "id", "n")
     crowded = rows_by_key.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("key")
     buckets = Table(rows_by_key.join(crowded, "key"), "buckets").df
     wanted = buckets.select("id").distinct()
     texts = Table(rows_in.join(wanted, "id", "left_semi"), "texts").df
-    edges = linked_edges(buckets, texts, words, percent)
+    edges = linked_edges(buckets, texts, reps.select("id", "sig"), words, percent)
     whole = edges.unionByName(member.select(F.col("id").alias("a"), F.col("rep").alias("b")))
     roots = components(whole)
     return (
@@ -146,12 +161,12 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
     )
 
 
-def linked_edges(buckets: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
+def linked_edges(buckets: DataFrame, texts: DataFrame, sigs: DataFrame, words: int, percent: int) -> DataFrame:
     """Edges (a, b) between linked texts that connect all that links of texts in shared buckets connect.
 
     Texts fall into groups, the components of the buckets. A group of up to TILE texts is compared whole in one place.
-    Larger ones are first compared with a few centers, which merges most of them, and what is left, texts of different
-    components, meets tile by tile.
+    In larger ones texts are first compared with a few centers, then with those of their buckets that are not yet
+    connected with them.
     """
     least = buckets.groupBy("key").agg(F.min("id").alias("lo"))
     hung = buckets.select("key", "id").join(least, "key").filter("id <> lo").select(F.col("id").alias("a"), F.col("lo").alias("b")).distinct()
@@ -161,12 +176,11 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, words: int, percent: int)
     found = small_groups(texts.join(small, "id"), words, percent)
     if large.isEmpty():
         return Table(found, "links", TEXT_ROWS).df
-    held = groups.join(large, "grp", "left_semi")
+    held = groups.join(large, "grp", "left_semi").select("id")
     own = Table(buckets.join(held, "id"), "large-buckets").df
     inside = Table(texts.join(held, "id"), "large-texts").df
-    hits = star_links(own, inside.select("id", "text"), words, percent)
-    rooted = held.join(components(hits), "id", "left").withColumn("root", F.coalesce("root", "id"))
-    rest = tiles(inside.join(rooted.select("id", "root"), "id"), rooted, words, percent)
+    hits = star_links(own, inside, words, percent)
+    rest = bucket_tiles(_unmerged(own, hits), inside, sigs, words, percent)
     return Table(found.unionByName(hits).unionByName(rest), "links", TEXT_ROWS).df
 
 
@@ -239,41 +253,55 @@ def small_groups(rows: DataFrame, words: int, percent: int) -> DataFrame:
     return rows.select("id", "text", "grp").repartition(F.col("grp")).sortWithinPartitions("grp", "id").mapInArrow(run, "a long, b long")
 
 
-def tiles(rows: DataFrame, rooted: DataFrame, words: int, percent: int) -> DataFrame:
-    """Tree edges of the links between texts of different components of a large group; rows (id, text, grp, root).
+def alike(left: np.ndarray, right: np.ndarray, n_left: np.ndarray, n_right: np.ndarray, percent: int) -> np.ndarray:
+    """Which pairs of signatures (rows of bytes) and set sizes may be of the similarity."""
+    same = np.zeros((len(left), len(right)), dtype=np.int32)
+    for k in range(left.shape[1]):
+        same += left[:, k, None] == right[None, :, k]
+    share = (same / left.shape[1] - 1 / 256) / (1 - 1 / 256)  # bytes of different values agree once in 256 times
+    sizes = 100 * np.minimum(n_left[:, None], n_right) >= percent * np.maximum(n_left[:, None], n_right)
+    return sizes & (share >= percent / 100 - MARGIN)
 
-    Components of TILE texts and more are cut into blocks of their own, the others share blocks; two blocks of one
-    component are never met.
+
+def bucket_tiles(rows: DataFrame, texts: DataFrame, sigs: DataFrame, words: int, percent: int) -> DataFrame:
+    """Tree edges of the links between texts of different components in a bucket; rows (key, id, n, root).
+
+    A bucket's texts are dealt to tiles of some TILE texts, and each two tiles of the bucket meet. Signatures say which of
+    their texts may be alike; those alone bring their texts and are compared on full sets.
     """
-    counts = rooted.groupBy("grp", "root").agg(F.count(F.lit(1)).alias("size"))
-    home = F.when(F.col("size") >= TILE, F.col("root")).otherwise(F.lit(-1).cast("long"))
-    pools = counts.groupBy("grp", home.alias("home")).agg(F.ceil(F.sum("size") / TILE).cast("int").alias("n"), (home == -1).alias("pool"))
-    pools = pools.select("grp", "home", "pool", "n", F.explode(F.sequence(F.lit(0), F.col("n") - 1)).alias("blk"))
-    left = pools.select("grp", F.col("home").alias("h_a"), F.col("blk").alias("b_a"), "pool")
-    right = pools.select("grp", F.col("home").alias("h_b"), F.col("blk").alias("b_b"))
-    ordered = F.struct("h_a", "b_a") <= F.struct("h_b", "b_b")
-    meets = left.join(right, "grp").filter(ordered & (F.col("pool") | (F.col("h_a") != F.col("h_b"))))
-    meets = Table(meets.select("grp", "h_a", "b_a", "h_b", "b_b"), "meets").df
-    sized = rows.join(counts, ["grp", "root"]).join(pools.select("grp", "home", "n").distinct().withColumnRenamed("grp", "g"), (F.col("grp") == F.col("g")) & (home == F.col("home")))
-    dealt = sized.select("grp", "home", F.pmod(F.xxhash64("id"), F.col("n")).cast("int").alias("blk"), "id", "root", "text")
-    tile = ["grp", "h_a", "b_a", "h_b", "b_b"]
-    one = dealt.join(meets, (meets["grp"] == dealt["grp"]) & (F.col("home") == F.col("h_a")) & (F.col("blk") == F.col("b_a")))
-    two = dealt.join(meets, (meets["grp"] == dealt["grp"]) & (F.col("home") == F.col("h_b")) & (F.col("blk") == F.col("b_b"))).filter("h_a <> h_b OR b_a <> b_b")
-    sides = one.select(*[meets[c] for c in tile], "id", "root", "text", F.lit(0).alias("side")).unionByName(two.select(*[meets[c] for c in tile], "id", "root", "text", F.lit(1).alias("side")))
+    counts = rows.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / TILE).cast("int").alias("tiles"))
+    blocks = counts.select("key", "tiles", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("blk"))
+    # the meetings of a block: with itself and all later ones, and with all earlier ones
+    other = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
+    meets = blocks.withColumn("with", other).select("key", "tiles", "blk", F.least("blk", "with").alias("i"), F.greatest("blk", "with").alias("j"))
+    dealt = rows.join(counts, "key").withColumn("blk", F.pmod(F.xxhash64("id", F.lit(5)), F.col("tiles")).cast("int")).drop("tiles")
+    sides = dealt.join(meets.drop("tiles"), ["key", "blk"]).join(sigs, "id")
+
+    def ask(part: pa.Table) -> pa.Table:
+        blk, i, j = (part.column(c).to_numpy() for c in ("blk", "i", "j"))
+        sig = np.frombuffer(b"".join(part.column("sig").to_pylist()), dtype=np.uint8).reshape(part.num_rows, -1)
+        n, root = part.column("n").to_numpy(), part.column("root").to_numpy()
+        x = np.flatnonzero(blk == i)
+        y = x if i[0] == j[0] else np.flatnonzero(blk == j)
+        near = alike(sig[x], sig[y], n[x], n[y], percent) & (root[x][:, None] != root[y]) if len(x) and len(y) else np.zeros((0, 0), dtype=bool)
+        some = np.zeros(part.num_rows, dtype=bool)
+        some[x[near.any(axis=1)]] = True
+        some[y[near.any(axis=0)]] = True
+        return part.filter(pa.array(some)).select(["key", "i", "j", "id", "root"])
+
+    wanted = Table(sides.select("key", "i", "j", "blk", "id", "n", "root", "sig").groupBy("key", "i", "j").applyInArrow(ask, "key long, i int, j int, id long, root long"), "alike").df
 
     def meet(part: pa.Table) -> pa.Table:
-        part = part.take(pc.sort_indices(part, sort_keys=[("side", "ascending"), ("id", "ascending")]))
+        part = part.take(pc.sort_indices(part, sort_keys=[("id", "ascending")]))
         ids = part.column("id").to_numpy()
         with np.errstate(over="ignore"):
-            sets = _sets(part.column("text"), words)
-            first = int((part.column("side").to_numpy() == 0).sum())
             label = np.unique(part.column("root").to_numpy(), return_inverse=True)[1]
             heads = np.unique(label, return_index=True)[1]
-            after = forest(sets, first, percent, label.copy()) if 0 < first else label
+            after = forest(_sets(part.column("text"), words), len(ids), percent, label.copy())
         some = np.flatnonzero(after != label)
         return pa.table({"a": pa.array(ids[some]), "b": pa.array(ids[heads[after[some]]])})
 
-    return sides.groupBy(*tile).applyInArrow(meet, "a long, b long")
+    return wanted.join(texts, "id").select("key", "i", "j", "id", "root", "text").groupBy("key", "i", "j").applyInArrow(meet, "a long, b long")
 
 
 def star_links(buckets: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
@@ -319,7 +347,7 @@ def _star_pairs(rows: DataFrame, turn: int, percent: int) -> DataFrame:
 def drop_near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """docs without the documents of a near-duplicate group other than its smallest doc_id; all columns stay.
 
-    Rows that repeat a doc_id fall or stay together.
+    Rows that repeat a doc_id fall or stay together; null doc_ids, null, empty and blank texts stay.
     """
     out = near_duplicates(docs, words=words, percent=percent).filter(~F.col("kept")).select(F.col("doc_id").alias("_gone")).distinct()
     return docs.join(out, docs["doc_id"] == out["_gone"], "left_anti")
