@@ -266,30 +266,43 @@ def alike(left: np.ndarray, right: np.ndarray, n_left: np.ndarray, n_right: np.n
 def bucket_tiles(rows: DataFrame, texts: DataFrame, sigs: DataFrame, words: int, percent: int) -> DataFrame:
     """Tree edges of the links between texts of different components in a bucket; rows (key, id, n, root).
 
-    A bucket's texts are dealt to tiles of some TILE texts, and each two tiles of the bucket meet. Signatures say which of
-    their texts may be alike; those alone bring their texts and are compared on full sets.
+    A bucket's texts are dealt to blocks of some TILE texts: components with that many in the bucket have blocks of their
+    own, which never meet each other, the others share blocks. Signatures say which texts of two blocks may be alike;
+    those alone bring their texts and are compared on full sets.
     """
-    counts = rows.groupBy("key").agg(F.ceil(F.count(F.lit(1)) / TILE).cast("int").alias("tiles"))
-    blocks = counts.select("key", "tiles", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("blk"))
-    # the meetings of a block: with itself and all later ones, and with all earlier ones
-    other = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
-    meets = blocks.withColumn("with", other).select("key", "tiles", "blk", F.least("blk", "with").alias("i"), F.greatest("blk", "with").alias("j"))
-    dealt = rows.join(counts, "key").withColumn("blk", F.pmod(F.xxhash64("id", F.lit(5)), F.col("tiles")).cast("int")).drop("tiles")
-    sides = dealt.join(meets.drop("tiles"), ["key", "blk"]).join(sigs, "id")
+    counts = rows.groupBy("key", "root").agg(F.count(F.lit(1)).alias("size"))
+    home = F.when(F.col("size") >= TILE, F.col("root")).otherwise(F.lit(-1).cast("long"))
+    pools = Table(counts.groupBy("key", home.alias("home")).agg(F.ceil(F.sum("size") / TILE).cast("int").alias("blocks")), "pools").df
+    each = pools.select("key", "home", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("blk"))
+    left = each.select("key", F.col("home").alias("h_a"), F.col("blk").alias("b_a"))
+    right = each.select("key", F.col("home").alias("h_b"), F.col("blk").alias("b_b"))
+    ordered = F.struct("h_a", "b_a") <= F.struct("h_b", "b_b")
+    meets = Table(left.join(right, "key").filter(ordered & ((F.col("h_a") == -1) | (F.col("h_a") != F.col("h_b")))), "meets").df
+    sized = rows.join(counts, ["key", "root"]).withColumn("home", home).join(pools, ["key", "home"])
+    dealt = sized.select("key", "home", F.pmod(F.xxhash64("id", F.lit(5)), F.col("blocks")).cast("int").alias("blk"), "id", "n", "root")
+    tile = ["key", "h_a", "b_a", "h_b", "b_b"]
+
+    def side(number: int, h: str, b: str) -> DataFrame:
+        own = dealt.select("key", F.col("home").alias(h), F.col("blk").alias(b), "id", "n", "root")
+        return own.join(meets, ["key", h, b]).select(*tile, "id", "n", "root", F.lit(number).alias("side"))
+
+    sides = side(0, "h_a", "b_a").unionByName(side(1, "h_b", "b_b").filter("h_a <> h_b OR b_a <> b_b")).join(sigs, "id")
 
     def ask(part: pa.Table) -> pa.Table:
-        blk, i, j = (part.column(c).to_numpy() for c in ("blk", "i", "j"))
+        second = part.column("side").to_numpy() == 1
         sig = np.frombuffer(b"".join(part.column("sig").to_pylist()), dtype=np.uint8).reshape(part.num_rows, -1)
         n, root = part.column("n").to_numpy(), part.column("root").to_numpy()
-        x = np.flatnonzero(blk == i)
-        y = x if i[0] == j[0] else np.flatnonzero(blk == j)
+        x = np.flatnonzero(~second)
+        y = np.flatnonzero(second) if (part.column("h_a")[0], part.column("b_a")[0]) != (part.column("h_b")[0], part.column("b_b")[0]) else x
         near = alike(sig[x], sig[y], n[x], n[y], percent) & (root[x][:, None] != root[y]) if len(x) and len(y) else np.zeros((0, 0), dtype=bool)
         some = np.zeros(part.num_rows, dtype=bool)
-        some[x[near.any(axis=1)]] = True
-        some[y[near.any(axis=0)]] = True
-        return part.filter(pa.array(some)).select(["key", "i", "j", "id", "root"])
+        if near.size:
+            some[x[near.any(axis=1)]] = True
+            some[y[near.any(axis=0)]] = True
+        return part.filter(pa.array(some)).select([*tile, "id", "root"])
 
-    wanted = Table(sides.select("key", "i", "j", "blk", "id", "n", "root", "sig").groupBy("key", "i", "j").applyInArrow(ask, "key long, i int, j int, id long, root long"), "alike").df
+    shape = "key long, h_a long, b_a int, h_b long, b_b int, id long, root long"
+    wanted = Table(sides.select(*tile, "side", "id", "n", "root", "sig").groupBy(*tile).applyInArrow(ask, shape), "alike").df
 
     def meet(part: pa.Table) -> pa.Table:
         part = part.take(pc.sort_indices(part, sort_keys=[("id", "ascending")]))
@@ -301,7 +314,7 @@ def bucket_tiles(rows: DataFrame, texts: DataFrame, sigs: DataFrame, words: int,
         some = np.flatnonzero(after != label)
         return pa.table({"a": pa.array(ids[some]), "b": pa.array(ids[heads[after[some]]])})
 
-    return wanted.join(texts, "id").select("key", "i", "j", "id", "root", "text").groupBy("key", "i", "j").applyInArrow(meet, "a long, b long")
+    return wanted.join(texts, "id").select(*tile, "id", "root", "text").groupBy(*tile).applyInArrow(meet, "a long, b long")
 
 
 def star_links(buckets: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
