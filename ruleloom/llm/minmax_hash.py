@@ -184,8 +184,8 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, sigs: DataFrame, words: i
     return Table(found.unionByName(hits).unionByName(rest), "links", TEXT_ROWS).df
 
 
-#: Texts that are compared with each other in one place, and texts that a task holds at once.
-TILE, AT_ONCE = 256, 1024
+#: Texts that are compared with each other in one place, signatures in a block, and texts that a task holds at once.
+TILE, BLOCK, AT_ONCE = 256, 2048, 1024
 
 
 def forest(sets: list[np.ndarray], first: int, percent: int, label: np.ndarray) -> np.ndarray:
@@ -266,13 +266,13 @@ def alike(left: np.ndarray, right: np.ndarray, n_left: np.ndarray, n_right: np.n
 def bucket_tiles(rows: DataFrame, texts: DataFrame, sigs: DataFrame, words: int, percent: int) -> DataFrame:
     """Tree edges of the links between texts of different components in a bucket; rows (key, id, n, root).
 
-    A bucket's texts are dealt to blocks of some TILE texts: components with that many in the bucket have blocks of their
-    own, which never meet each other, the others share blocks. Signatures say which texts of two blocks may be alike;
-    those alone bring their texts and are compared on full sets.
+    A bucket's texts are dealt to blocks of some BLOCK signatures: components with that many in the bucket have blocks of
+    their own, which never meet each other, the others share blocks. Two blocks meet TILE by TILE: their signatures say
+    which texts of two tiles may be alike; those alone bring their texts and are compared on full sets.
     """
     counts = rows.groupBy("key", "root").agg(F.count(F.lit(1)).alias("size"))
-    home = F.when(F.col("size") >= TILE, F.col("root")).otherwise(F.lit(-1).cast("long"))
-    pools = Table(counts.groupBy("key", home.alias("home")).agg(F.ceil(F.sum("size") / TILE).cast("int").alias("blocks")), "pools").df
+    home = F.when(F.col("size") >= BLOCK, F.col("root")).otherwise(F.lit(-1).cast("long"))
+    pools = Table(counts.groupBy("key", home.alias("home")).agg(F.ceil(F.sum("size") / BLOCK).cast("int").alias("blocks")), "pools").df
     each = pools.select("key", "home", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("blk"))
     left = each.select("key", F.col("home").alias("h_a"), F.col("blk").alias("b_a"))
     right = each.select("key", F.col("home").alias("h_b"), F.col("blk").alias("b_b"))
@@ -288,20 +288,29 @@ def bucket_tiles(rows: DataFrame, texts: DataFrame, sigs: DataFrame, words: int,
 
     sides = side(0, "h_a", "b_a").unionByName(side(1, "h_b", "b_b").filter("h_a <> h_b OR b_a <> b_b")).join(sigs, "id")
 
+    size = TILE
+
     def ask(part: pa.Table) -> pa.Table:
+        part = part.take(pc.sort_indices(part, sort_keys=[("side", "ascending"), ("root", "ascending"), ("id", "ascending")]))
         second = part.column("side").to_numpy() == 1
         sig = np.frombuffer(b"".join(part.column("sig").to_pylist()), dtype=np.uint8).reshape(part.num_rows, -1)
         n, root = part.column("n").to_numpy(), part.column("root").to_numpy()
         x = np.flatnonzero(~second)
-        y = np.flatnonzero(second) if (part.column("h_a")[0], part.column("b_a")[0]) != (part.column("h_b")[0], part.column("b_b")[0]) else x
-        near = alike(sig[x], sig[y], n[x], n[y], percent) & (root[x][:, None] != root[y]) if len(x) and len(y) else np.zeros((0, 0), dtype=bool)
-        some = np.zeros(part.num_rows, dtype=bool)
-        if near.size:
-            some[x[near.any(axis=1)]] = True
-            some[y[near.any(axis=0)]] = True
-        return part.filter(pa.array(some)).select([*tile, "id", "root"])
-
-    shape = "key long, h_a long, b_a int, h_b long, b_b int, id long, root long"
+        itself = (part.column("h_a")[0], part.column("b_a")[0]) == (part.column("h_b")[0], part.column("b_b")[0])
+        y = x if itself else np.flatnonzero(second)
+        rows, t_a, t_b = [np.zeros(0, dtype=np.int64)], [np.zeros(0, dtype=np.int32)], [np.zeros(0, dtype=np.int32)]
+        for i in range(0, len(x), size):
+            for j in range(i if itself else 0, len(y), size):
+                u, v = x[i : i + size], y[j : j + size]
+                if root[u[0]] == root[u[-1]] == root[v[0]] == root[v[-1]]:
+                    continue
+                near = alike(sig[u], sig[v], n[u], n[v], percent) & (root[u][:, None] != root[v])
+                some = np.union1d(u[near.any(axis=1)], v[near.any(axis=0)])
+                rows.append(some), t_a.append(np.full(len(some), i // size, dtype=np.int32)), t_b.append(np.full(len(some), j // size, dtype=np.int32))
+        got = part.take(pa.array(np.concatenate(rows))).select([*tile, "id", "root"])
+        return got.append_column("t_a", pa.array(np.concatenate(t_a))).append_column("t_b", pa.array(np.concatenate(t_b)))
+
+    shape = "key long, h_a long, b_a int, h_b long, b_b int, id long, root long, t_a int, t_b int"
     wanted = Table(sides.select(*tile, "side", "id", "n", "root", "sig").groupBy(*tile).applyInArrow(ask, shape), "alike").df
 
     def meet(part: pa.Table) -> pa.Table:
@@ -314,7 +323,8 @@ def bucket_tiles(rows: DataFrame, texts: DataFrame, sigs: DataFrame, words: int,
         some = np.flatnonzero(after != label)
         return pa.table({"a": pa.array(ids[some]), "b": pa.array(ids[heads[after[some]]])})
 
-    return wanted.join(texts, "id").select(*tile, "id", "root", "text").groupBy(*tile).applyInArrow(meet, "a long, b long")
+    small = [*tile, "t_a", "t_b"]
+    return wanted.join(texts, "id").select(*small, "id", "root", "text").groupBy(*small).applyInArrow(meet, "a long, b long")
 
 
 def star_links(buckets: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:

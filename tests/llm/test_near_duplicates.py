@@ -45,9 +45,10 @@ def planted():
     return rows
 
 
-@pytest.mark.parametrize(("words", "tile"), [(4, 256), (5, 256), (4, 4), (4, 16)])
-def test_against_brute_force(spark, monkeypatch, words, tile):
+@pytest.mark.parametrize(("words", "tile", "block"), [(4, 256, 2048), (5, 256, 2048), (4, 4, 4), (4, 4, 64), (4, 16, 8)])
+def test_against_brute_force(spark, monkeypatch, words, tile, block):
     monkeypatch.setattr(minmax_hash, "TILE", tile)
+    monkeypatch.setattr(minmax_hash, "BLOCK", block)
     rows = planted()
     df = spark.createDataFrame(rows + rows[:3], "doc_id long, text string").selectExpr("*", "1 as id", "2 as n")
     out = near_duplicates(df, words=words).collect()
@@ -64,3 +65,22 @@ def test_drop_and_empty(spark):
     kept = drop_near_duplicates(df)
     assert kept.columns == df.columns and {r.doc_id for r in kept.collect()} == want
     assert near_duplicates(df.limit(0)).count() == 0
+
+
+def test_signatures_refute_only_what_is_far(spark):
+    """Estimates by a byte a value stay within MARGIN of the similarity."""
+    import numpy as np
+
+    rng = np.random.default_rng(5)
+    minmax = minmax_hash.MinMax()
+    with np.errstate(over="ignore"):
+        for similarity in (0.2, 0.5, 0.8, 0.95):
+            for _ in range(20):
+                both = int(300 * similarity)
+                pool = rng.integers(0, 2**63, 600 - both, dtype=np.uint64)
+                a, b = np.sort(pool[:300]), np.sort(np.concatenate([pool[:both], pool[300 : 600 - both]]))
+                exact = 100 * both / (600 - both)
+                x, y = (np.frombuffer(minmax.keys(s)[1], dtype=np.uint8)[None] for s in (a, b))
+                n = np.array([300])
+                assert minmax_hash.alike(x, y, n, n, min(100, round(exact)))[0, 0]
+                assert not minmax_hash.alike(x, y, n, n, round(exact) + 32)[0, 0]
