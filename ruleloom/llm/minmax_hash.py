@@ -7,8 +7,8 @@ half as many hash evaluations. Bands are cut from the minima and from the maxima
 Texts of equal sets are one class, a class one text. Buckets never turn into rows for their pairs. Texts whose buckets
 hang together form a group; a group of up to TILE texts is compared on full sets inside a task, which hands on a tree of
 what it linked. In larger groups texts first meet a few centers of their buckets (stars), which merges most of what is
-alike. Then only texts of one bucket and different components meet, in tiles of the bucket: by their signatures, of which
-a byte a value travels, and only those that these don't tell apart meet on full sets. So every pair of a shared bucket is
+alike. Then only texts of one bucket (in groups that are not very large, of one group) and different components meet, in
+blocks: by their signatures, of which a byte a value travels, and only those that these don't tell apart meet on full sets. So every pair of a shared bucket is
 confirmed, refuted, or already connected.
 
 Sets are sets of 64-bit hashes of shingles. Equal sets are told by their size and two 64-bit sums over them. Signatures
@@ -171,21 +171,28 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, sigs: DataFrame, words: i
     least = buckets.groupBy("key").agg(F.min("id").alias("lo"))
     hung = buckets.select("key", "id").join(least, "key").filter("id <> lo").select(F.col("id").alias("a"), F.col("lo").alias("b")).distinct()
     groups = Table(components(hung).withColumnRenamed("root", "grp"), "groups").df
-    large = Table(groups.groupBy("grp").agg(F.count(F.lit(1)).alias("size")).filter(F.col("size") > TILE).select("grp"), "large").df
+    large = Table(groups.groupBy("grp").agg(F.count(F.lit(1)).alias("size")).filter(F.col("size") > TILE), "large").df
     small = groups.join(large, "grp", "left_anti")
     found = small_groups(texts.join(small, "id"), words, percent)
     if large.isEmpty():
         return Table(found, "links", TEXT_ROWS).df
-    held = groups.join(large, "grp", "left_semi").select("id")
+    held = groups.join(large, "grp")
     own = Table(buckets.join(held, "id"), "large-buckets").df
-    inside = Table(texts.join(held, "id"), "large-texts").df
+    inside = Table(texts.join(held.select("id"), "id"), "large-texts").df
     hits = star_links(own, inside, words, percent)
-    rest = bucket_tiles(_unmerged(own, hits), inside, sigs, words, percent)
+    # two texts share several buckets: up to ONCE texts, all of the group that are left
+    # meet once, which takes fewer rows; beyond, bucket by bucket
+    left = _unmerged(own, hits)
+    once = F.col("size") <= ONCE
+    mixed = left.filter(once).select(F.col("grp").alias("key"), "id", "n", "root").distinct().unionByName(left.filter(~once).select("key", "id", "n", "root"))
+    rest = bucket_tiles(Table(mixed, "left").df, inside, sigs, words, percent)
     return Table(found.unionByName(hits).unionByName(rest), "links", TEXT_ROWS).df
 
 
 #: Texts that are compared with each other in one place, signatures in a block, and texts that a task holds at once.
 TILE, BLOCK, AT_ONCE = 256, 2048, 1024
+#: Texts of a group up to which all meet once; beyond, fewer rows travel bucket by bucket.
+ONCE = BANDS * BLOCK
 
 
 def forest(sets: list[np.ndarray], first: int, percent: int, label: np.ndarray) -> np.ndarray:

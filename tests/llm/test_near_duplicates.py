@@ -49,6 +49,7 @@ def planted():
 def test_against_brute_force(spark, monkeypatch, words, tile, block):
     monkeypatch.setattr(minmax_hash, "TILE", tile)
     monkeypatch.setattr(minmax_hash, "BLOCK", block)
+    monkeypatch.setattr(minmax_hash, "ONCE", 256 if block > 8 else 5)
     rows = planted()
     df = spark.createDataFrame(rows + rows[:3], "doc_id long, text string").selectExpr("*", "1 as id", "2 as n")
     out = near_duplicates(df, words=words).collect()
