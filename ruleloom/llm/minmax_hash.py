@@ -146,7 +146,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
     buckets = Table(rows_by_key.join(crowded, "key"), "buckets").df
     wanted = buckets.select("id").distinct()
     texts = Table(rows_in.join(wanted, "id", "left_semi"), "texts").df
-    edges = linked_edges(buckets, texts, reps.select("id", "sig"), words, percent)
+    edges = linked_edges(buckets, texts, reps, words, percent)
     whole = edges.unionByName(member.select(F.col("id").alias("a"), F.col("rep").alias("b")))
     roots = components(whole)
     return (
@@ -161,7 +161,7 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
     )
 
 
-def linked_edges(buckets: DataFrame, texts: DataFrame, sigs: DataFrame, words: int, percent: int) -> DataFrame:
+def linked_edges(buckets: DataFrame, texts: DataFrame, reps: DataFrame, words: int, percent: int) -> DataFrame:
     """Edges (a, b) between linked texts that connect all that links of texts in shared buckets connect.
 
     Texts fall into groups, the components of the buckets. A group of up to TILE texts is compared whole in one place.
@@ -177,7 +177,8 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, sigs: DataFrame, words: i
     if large.isEmpty():
         return Table(found, "links", TEXT_ROWS).df
     held = groups.join(large, "grp")
-    own = Table(buckets.join(held, "id"), "large-buckets").df
+    # texts meet their groups before their buckets turn into rows
+    own = Table(reps.select("id", "n", "keys").join(held, "id").select(F.explode("keys").alias("key"), "id", "n", "grp", "size"), "large-buckets").df
     inside = Table(texts.join(held.select("id"), "id"), "large-texts").df
     hits = star_links(own, inside, words, percent)
     # two texts share several buckets: up to ONCE texts, all of the group that are left
@@ -185,7 +186,7 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, sigs: DataFrame, words: i
     left = _unmerged(own, hits)
     once = F.col("size") <= ONCE
     mixed = left.filter(once).select(F.col("grp").alias("key"), "id", "n", "root").distinct().unionByName(left.filter(~once).select("key", "id", "n", "root"))
-    rest = bucket_tiles(Table(mixed, "left").df, inside, sigs, words, percent)
+    rest = bucket_tiles(Table(mixed, "left").df, inside, reps.select("id", "sig"), words, percent)
     return Table(found.unionByName(hits).unionByName(rest), "links", TEXT_ROWS).df
 
 
