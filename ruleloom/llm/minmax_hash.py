@@ -181,11 +181,16 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, reps: DataFrame, words: i
     own = Table(reps.select("id", "n", "keys").join(held, "id").select(F.explode("keys").alias("key"), "id", "n", "grp", "size"), "large-buckets").df
     inside = Table(texts.join(held.select("id"), "id"), "large-texts").df
     hits = star_links(own, inside, words, percent)
-    # two texts share several buckets: up to ONCE texts, all of the group that are left
-    # meet once, which takes fewer rows; beyond, bucket by bucket
-    left = _unmerged(own, hits)
-    once = F.col("size") <= ONCE
-    mixed = left.filter(once).select(F.col("grp").alias("key"), "id", "n", "root").distinct().unionByName(left.filter(~once).select("key", "id", "n", "root"))
+    # two texts share several buckets: up to ONCE texts, all of the group that are not in one component meet once, which
+    # takes fewer rows; beyond, bucket by bucket
+    rooted = reps.select("id", "n").join(held, "id").join(components(hits), "id", "left").withColumn("root", F.coalesce("root", "id"))
+    rooted = Table(rooted, "rooted").df
+    several = lambda df, by: df.groupBy(by).agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo <> hi").select(by)
+    once = rooted.filter(F.col("size") <= ONCE)
+    mixed = once.join(several(once, "grp"), "grp").select(F.col("grp").alias("key"), "id", "n", "root")
+    if not large.filter(F.col("size") > ONCE).isEmpty():
+        wide = reps.select("id", "keys").join(rooted.filter(F.col("size") > ONCE), "id").select(F.explode("keys").alias("key"), "id", "n", "root")
+        mixed = mixed.unionByName(wide.join(several(wide, "key"), "key").select("key", "id", "n", "root"))
     rest = bucket_tiles(Table(mixed, "left").df, inside, reps.select("id", "sig"), words, percent)
     return Table(found.unionByName(hits).unionByName(rest), "links", TEXT_ROWS).df
 
