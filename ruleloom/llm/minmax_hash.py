@@ -140,7 +140,8 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", wo
     salted = classes.filter("rep <> top").select("d1", "d2", "n", "rep", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
     each = sets.select("id", "d1", "d2", "n", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int").alias("salt"))
     member = each.join(salted, ["d1", "d2", "n", "salt"]).select("id", "rep").filter("id <> rep").distinct()
-    reps = sets.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi")
+    reps = sets.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi").select("id", "n", "keys", "sig")
+    reps = Table(reps, "representatives").df
     rows_by_key = reps.select(F.explode("keys").alias("key"), "id", "n")
     crowded = rows_by_key.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("key")
     buckets = Table(rows_by_key.join(crowded, "key"), "buckets").df
@@ -178,7 +179,9 @@ def linked_edges(buckets: DataFrame, texts: DataFrame, reps: DataFrame, words: i
         return Table(found, "links", TEXT_ROWS).df
     held = groups.join(large, "grp")
     # texts meet their groups before their buckets turn into rows
-    own = Table(reps.select("id", "n", "keys").join(held, "id").select(F.explode("keys").alias("key"), "id", "n", "grp", "size"), "large-buckets").df
+    own = Table(reps.select("id", "n", "keys").join(held, "id").select(F.explode("keys").alias("key"), "id", "n"), "large-buckets").df
+    shared = own.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi")).filter("lo <> hi").select("key")
+    own = Table(own.join(shared, "key"), "large-buckets").df
     inside = Table(texts.join(held.select("id"), "id"), "large-texts").df
     hits = star_links(own, inside, words, percent)
     # two texts share several buckets: up to ONCE texts, all of the group that are not in one component meet once, which
@@ -368,6 +371,7 @@ def _star_pairs(rows: DataFrame, turn: int, percent: int) -> DataFrame:
     later a text drawn anew in each round."""
     if turn == 0:
         rows = rows.join(rows.groupBy("id").agg((-F.count(F.lit(1))).alias("at")), "id")
+        rows = Table(rows, "degrees").df  # read twice
     else:
         rows = rows.withColumn("at", F.xxhash64(F.lit(turn), "id"))
     centers = rows.groupBy("key").agg(F.min(F.struct("at", "id", "n", "root")).alias("c"))
