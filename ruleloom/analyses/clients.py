@@ -163,15 +163,24 @@ pts(var=d, obj=t, off=y) <- deref_load(dst=d, ptr=p) & pts(var=p, obj=o, off=x)
 ANY_OFFSET = 7
 
 
-@remembered
-def c_points_to(spark: SparkSession, sf_dir: str, any_matches: bool = False) -> Result:
-    """pts and mem. With any_matches an unknown offset meets all offsets of its object, else it is an offset of its own."""
+def c_inputs(spark: SparkSession, sf_dir: str, any_matches: bool = True, calls: bool = True) -> dict[str, DataFrame]:
+    """Facts of the C-like reading. With any_matches an unknown offset meets all offsets of its object; with calls,
+    arguments and results of calls are copies, too."""
     own = program_facts(spark, sf_dir).inputs("alloc", "c_copy", "ptr_add", "deref_load", "deref_store")
     own["addr_of"] = own.pop("alloc").withColumnRenamed("var", "ptr")
     offsets = range(ANY_OFFSET + 1)
     own["add"] = spark.createDataFrame([(a, b, min(a + b, ANY_OFFSET)) for a in offsets for b in offsets], "a long, b long, sum long")
     own["meets"] = spark.createDataFrame([(a, b) for a in offsets for b in offsets if a == b or any_matches and ANY_OFFSET in (a, b)], "a long, b long")
-    return solve(spark, C_POINTERS, own)
+    if calls:
+        own["c_copy"] = own["c_copy"].unionByName(points_to(spark, sf_dir)["param_copy"]).distinct()
+    return own
+
+
+@remembered
+def c_points_to(spark: SparkSession, sf_dir: str, any_matches: bool = True) -> Result:
+    """pts and mem, sound: calls copy arguments and results, an unknown offset meets all of its object. any_matches=False
+    takes an unknown offset for one of its own, which misses what is stored there; for contrast only."""
+    return solve(spark, C_POINTERS, c_inputs(spark, sf_dir, any_matches))
 
 
 def string_objects(spark: SparkSession, sf_dir: str) -> DataFrame:

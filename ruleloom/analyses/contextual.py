@@ -13,7 +13,7 @@ from ..operators.contexts import cloned_copies, numbered_calls, variable_context
 from ..operators.engine import Result, solve
 from ..operators.intervals import points_to_intervals
 from ..sources.program import program_facts, remembered
-from .clients import ANY_OFFSET, C_POINTERS
+from .clients import C_POINTERS, c_inputs
 
 
 def add_context(program: Program, relations: set[str], variable: str) -> Program:
@@ -55,22 +55,13 @@ mem(obj=o, off=x, target=t, toff=y) <- lib_copy(dst=d, src=s) & pts(var=d, obj=o
 """
 
 
-def _c_inputs(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
-    own = program_facts(spark, sf_dir).inputs("alloc", "c_copy", "ptr_add", "deref_load", "deref_store")
-    own["addr_of"] = own.pop("alloc").withColumnRenamed("var", "ptr")
-    offsets = range(ANY_OFFSET + 1)
-    own["add"] = spark.createDataFrame([(a, b, min(a + b, ANY_OFFSET)) for a in offsets for b in offsets], "a long, b long, sum long")
-    own["meets"] = spark.createDataFrame([(a, a) for a in offsets], "a long, b long")
-    return own
-
-
 @remembered
 def c_points_to_ctx(spark: SparkSession, sf_dir: str) -> Result:
     """The C-like analysis with contexts: the same rules, rewritten, and calls as copies between contexts."""
     facts, numbers = program_facts(spark, sf_dir), numbered_calls(spark, sf_dir)
     calls = cloned_copies(facts, numbers).filter((F.col("dst_ctx") != F.col("src_ctx")) | (F.floor(F.col("dst") / 8) != F.floor(F.col("src") / 8)))
     program = add_context(parse_program(C_POINTERS), {"pts"}, "var") + parse_program(CALL_COPIES)
-    return solve(spark, program, _c_inputs(spark, sf_dir) | {"ctx_copy": calls, "var_ctx": variable_contexts(facts, numbers)})
+    return solve(spark, program, c_inputs(spark, sf_dir, calls=False) | {"ctx_copy": calls, "var_ctx": variable_contexts(facts, numbers)})
 
 
 @remembered
@@ -79,7 +70,7 @@ def c_points_to_modelled(spark: SparkSession, sf_dir: str) -> Result:
     own = program_facts(spark, sf_dir).inputs("format_arg", "string_arg")
     at = lambda c: F.floor(F.col(c) / 8)
     pairs = own["format_arg"].select(F.col("var").alias("dst")).join(own["string_arg"].select(F.col("var").alias("src")), at("dst") == at("src")).distinct()
-    return solve(spark, parse_program(C_POINTERS) + parse_program(MEMORY_MODELS), _c_inputs(spark, sf_dir) | {"lib_copy": pairs})
+    return solve(spark, parse_program(C_POINTERS) + parse_program(MEMORY_MODELS), c_inputs(spark, sf_dir) | {"lib_copy": pairs})
 
 
 def contexts_as_diagrams(spark: SparkSession, sf_dir: str, bits: int = 16) -> DataFrame:

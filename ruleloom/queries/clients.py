@@ -54,7 +54,7 @@ EXCEPT SELECT b FROM sync JOIN points_to USING (var) WHERE obj IN (SELECT obj FR
 _add("reflection_gain", clients.reflection_gain)
 
 _C = """
-c_copy AS MATERIALIZED (SELECT DISTINCT m * 8 + ln AS dst, m * 8 + q % 8 AS src FROM stmt WHERE rf = 'A' AND ls = 'F' AND ln <> q % 8
+c_copy AS MATERIALIZED (SELECT m * 8 + ln AS dst, m * 8 + q % 8 AS src FROM stmt WHERE rf = 'A' AND ls = 'F' AND ln <> q % 8 UNION SELECT dst, src FROM param_copy
 ), ptr_add AS MATERIALIZED (SELECT DISTINCT m * 8 + ln AS dst, m * 8 + q % 8 AS src, (q // 8) % 4 AS off FROM stmt WHERE rf = 'A' AND ls = 'O' AND ln <> q % 8
 ), cp(kind, a, x, b, y) USING KEY (kind, a, x, b, y) AS (
   SELECT 'v', var, CAST(0 AS BIGINT), obj, CAST(0 AS BIGINT) FROM alloc
@@ -62,7 +62,7 @@ c_copy AS MATERIALIZED (SELECT DISTINCT m * 8 + ln AS dst, m * 8 + q % 8 AS src
   (SELECT 'v', c.dst, CAST(0 AS BIGINT), p.b, p.y FROM recurring.cp p JOIN c_copy c ON p.kind = 'v' AND c.src = p.a
   UNION SELECT 'v', c.dst, 0, p.b, least(7, p.y + c.off) FROM recurring.cp p JOIN ptr_add c ON p.kind = 'v' AND c.src = p.a
   UNION SELECT 'm', p.b, p.y, t.b, t.y FROM recurring.cp p JOIN field_store s ON p.kind = 'v' AND s.base = p.a JOIN recurring.cp t ON t.kind = 'v' AND t.a = s.src
-  UNION SELECT 'v', l.dst, 0, m.b, m.y FROM recurring.cp p JOIN field_load l ON p.kind = 'v' AND l.base = p.a JOIN recurring.cp m ON m.kind = 'm' AND m.a = p.b AND m.x = p.y
+  UNION SELECT 'v', l.dst, 0, m.b, m.y FROM recurring.cp p JOIN field_load l ON p.kind = 'v' AND l.base = p.a JOIN recurring.cp m ON m.kind = 'm' AND m.a = p.b AND (m.x = p.y OR m.x = 7 OR p.y = 7)
   EXCEPT SELECT kind, a, x, b, y FROM recurring.cp)
 ), pts AS MATERIALIZED (SELECT a AS var, b AS obj, y AS off FROM cp WHERE kind = 'v')"""
 _add("c_points_to", lambda s, sf: clients.c_points_to(s, sf)["pts"], rec("SELECT var, obj, off FROM pts", _C))
@@ -81,6 +81,7 @@ round(100.0::DOUBLE * ((SELECT count(DISTINCT obj) FROM alloc) - (SELECT count(*
 )
 _ARGS = "fmt AS (SELECT b, m * 8 + ln AS var FROM stmt WHERE rf = 'N' AND q = 40), buf AS (SELECT b AS obj FROM stmt WHERE rf = 'N' AND q = 1)"
 _add("format_string_sound", clients.format_string_bugs, rec("SELECT DISTINCT b, obj FROM fmt JOIN pts USING (var) WHERE obj IN (SELECT obj FROM buf)", _C, _ARGS))
+LO = "lo AS (SELECT var, obj FROM alloc UNION SELECT c.dst, lo.obj FROM lo JOIN c_copy c ON c.src = lo.var AND c.dst // 8 = c.src // 8)"
 _add(
     "format_string_local",
     partial(clients.format_string_bugs, local=True),
@@ -88,7 +89,7 @@ _add(
         "SELECT DISTINCT b, obj FROM fmt JOIN lo USING (var) WHERE obj IN (SELECT obj FROM buf)",
         _C,
         _ARGS,
-        "lo AS (SELECT var, obj FROM alloc UNION SELECT c.dst, lo.obj FROM lo JOIN c_copy c ON c.src = lo.var AND c.dst // 8 = c.src // 8)",
+        LO,
     ),
 )
 

@@ -38,66 +38,9 @@ def two_orders(spark, sf):
 
 
 _add("dd_nodes_two_orders", two_orders, "SELECT * FROM (VALUES ('123', CAST(3 AS BIGINT)), ('213', CAST(4 AS BIGINT))) t(bit_order, nodes)")
-SIZES = {"a": 5, "b": 5}
 ORDER = (("a",), ("b",))
 
 
-def _rel(spark, sf, name: str):
-    own = program_facts(spark, sf).inputs("copy_edge")["copy_edge"]
-    a, b = ("dst", "src") if name == "x" else ("src", "dst")
-    keep = "dst % 3 = 0" if name == "x" else "dst % 5 = 0"
-    return own.filter(keep).select((F.col(a) % 32).alias("a"), (F.col(b) % 32).alias("b")).distinct()
-
-
-@remembered
-def diagram(spark, sf: str, name: str) -> table.Diagram:
-    return table.build(_rel(spark, sf, name), SIZES, ORDER)
-
-
-_RELS = """x AS MATERIALIZED (SELECT DISTINCT dst % 32 AS a, src % 32 AS b FROM copy_edge WHERE dst % 3 = 0
-), y AS MATERIALIZED (SELECT DISTINCT src % 32 AS a, dst % 32 AS b FROM copy_edge WHERE dst % 5 = 0)"""
-_add("dd_roundtrip", lambda s, sf: table.decode(diagram(s, sf, "x")), rec("SELECT a, b FROM x", _RELS))
-for _op, _sql in {"and": "INTERSECT", "or": "UNION", "diff": "EXCEPT"}.items():
-    _add(f"dd_{_op}", lambda s, sf, o=_op: table.decode(table.combine(o, diagram(s, sf, "x"), diagram(s, sf, "y"))), rec(f"SELECT a, b FROM x {_sql} SELECT a, b FROM y", _RELS))
-_add("dd_exist", lambda s, sf: table.decode(table.exist(diagram(s, sf, "x"), {"b"})), rec("SELECT DISTINCT a FROM x", _RELS))
-_add("dd_reordered", lambda s, sf: table.decode(table.reordered(diagram(s, sf, "x"), (("b", "a"),))).select("a", "b"), rec("SELECT a, b FROM x", _RELS))
-
-
-def local_operations(spark, sf):
-    """replace, relprod and restrict on the small diagrams: y moved to (b, c), joined with x on b, and x at a = 3."""
-    from ..dd.local import Manager
-
-    read = lambda n: [(r.a, r.b) for r in _rel(spark, sf, n).limit(1025).collect()]
-    m = Manager(15)
-    x = m.build([(a << 10) | (b << 5) | c for a, b in read("x") for c in range(32)])
-    y = m.build([(a << 10) | (b << 5) | c for a, b in read("y") for c in range(32)])
-    moved = m.replace(y, {k: (k + 5) % 15 for k in range(15)})
-    product = m.relprod(x, moved, frozenset(range(5, 10)))
-    rows = [("relprod", v >> 5, v & 31) for v in m.vectors(product, [*range(5), *range(10, 15)])]
-    fixed = m.restrict(x, {k: 3 >> (4 - k) & 1 for k in range(5)})
-    rows += [("restrict", 3, v) for v in m.vectors(m.exist(fixed, frozenset(range(10, 15))), list(range(5, 10)))]
-    rows += [("replace", v >> 5, v & 31) for v in m.vectors(m.exist(moved, frozenset(range(5))), list(range(5, 15)))]
-    return spark.createDataFrame(rows, "op string, a long, b long")
-
-
-_add(
-    "dd_local_operations",
-    local_operations,
-    rec("SELECT DISTINCT 'relprod' AS op, x.a, y.b FROM x JOIN y ON x.b = y.a UNION ALL SELECT 'restrict', a, b FROM x WHERE a = 3 UNION ALL SELECT 'replace', a, b FROM y", _RELS),
-)
-_add(
-    "dd_nodes_relation",
-    lambda s, sf: diagram(s, sf, "x").nodes.agg(F.count(F.lit(1)).alias("nodes")),
-    rec(
-        "SELECT count(*) AS nodes FROM (SELECT DISTINCT l, lo, hi FROM g WHERE lo IS DISTINCT FROM hi)",
-        _RELS,
-        """v AS (SELECT CAST(a * 32 + b AS BIGINT) AS v FROM x), lv AS (SELECT unnest(range(10)) AS l), g AS (
-  SELECT l, v >> CAST(10 - l AS INTEGER) AS p, list_sort(list(v % (1 << CAST(9 - l AS INTEGER))) FILTER ((v >> CAST(9 - l AS INTEGER)) % 2 = 0)) AS lo,
-    list_sort(list(v % (1 << CAST(9 - l AS INTEGER))) FILTER ((v >> CAST(9 - l AS INTEGER)) % 2 = 1)) AS hi FROM v, lv GROUP BY 1, 2)""",
-    ),
-)
-
-
 def whole_relation(spark, sf, name: str):
     """copy_edge (x) or the copies of calls (y) as (a, b), every tuple with its own ids."""
     if name == "x":
@@ -124,11 +67,11 @@ def whole_diagram(spark, sf: str, name: str) -> table.Diagram:
 
 _ALL = """x AS MATERIALIZED (SELECT DISTINCT CAST(dst AS BIGINT) AS a, CAST(src AS BIGINT) AS b FROM copy_edge
 ), y AS MATERIALIZED (SELECT DISTINCT CAST(dst AS BIGINT) AS a, CAST(src AS BIGINT) AS b FROM param_copy)"""
-_add("dd_roundtrip_whole", lambda s, sf: table.decode(whole_diagram(s, sf, "x")), rec("SELECT a, b FROM x", _ALL))
+_add("dd_roundtrip", lambda s, sf: table.decode(whole_diagram(s, sf, "x")), rec("SELECT a, b FROM x", _ALL))
 for _op, _sql in {"and": "INTERSECT", "or": "UNION", "diff": "EXCEPT"}.items():
-    _add(f"dd_{_op}_whole", lambda s, sf, o=_op: table.decode(table.combine(o, whole_diagram(s, sf, "x"), whole_diagram(s, sf, "y"))), rec(f"SELECT a, b FROM x {_sql} SELECT a, b FROM y", _ALL))
-_add("dd_exist_whole", lambda s, sf: table.decode(table.exist(whole_diagram(s, sf, "x"), {"b"})), rec("SELECT DISTINCT a FROM x", _ALL))
-_add("dd_reordered_whole", lambda s, sf: table.decode(table.reordered(whole_diagram(s, sf, "x"), (("b", "a"),))).select("a", "b"), rec("SELECT a, b FROM x", _ALL))
+    _add(f"dd_{_op}", lambda s, sf, o=_op: table.decode(table.combine(o, whole_diagram(s, sf, "x"), whole_diagram(s, sf, "y"))), rec(f"SELECT a, b FROM x {_sql} SELECT a, b FROM y", _ALL))
+_add("dd_exist", lambda s, sf: table.decode(table.exist(whole_diagram(s, sf, "x"), {"b"})), rec("SELECT DISTINCT a FROM x", _ALL))
+_add("dd_reordered", lambda s, sf: table.decode(table.reordered(whole_diagram(s, sf, "x"), (("b", "a"),))).select("a", "b"), rec("SELECT a, b FROM x", _ALL))
 #: Tuples that the diagrams of one process read at most; beyond, the query raises.
 LOCAL_ROWS = 1_000_000
 
@@ -159,12 +102,12 @@ def local_operations_whole(spark, sf):
 
 
 _add(
-    "dd_local_operations_whole",
+    "dd_local_operations",
     local_operations_whole,
     rec("SELECT DISTINCT 'relprod' AS op, x.a, y.b FROM x JOIN y ON x.b = y.a UNION ALL SELECT 'restrict', a, b FROM x WHERE a = (SELECT min(a) FROM x) UNION ALL SELECT 'replace', a, b FROM y", _ALL),
 )
 _add(
-    "dd_nodes_relation_whole",
+    "dd_nodes_relation",
     lambda s, sf: whole_diagram(s, sf, "x").nodes.agg(F.count(F.lit(1)).alias("nodes")),
     rec(
         "SELECT count(*) AS nodes FROM (SELECT DISTINCT l, lo, hi FROM g WHERE lo IS DISTINCT FROM hi)",

@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 from ..analyses import clients, contextual
 from ..functions.joins import asof_join, range_join, salted_join
 from ..sources.program import program_facts
+from .clients import _ARGS as ARGS
+from .clients import _C as C
+from .clients import LO
 from .sql import CI, CS, NUMBERS, rec
 
 QUERIES, SQL = {}, {}
@@ -24,10 +27,34 @@ c_copy AS MATERIALIZED (SELECT DISTINCT m * 8 + ln AS dst, m * 8 + q % 8 AS src
   UNION
   (SELECT 'v', c.dst, CAST(0 AS BIGINT), p.b, least(7, p.y + c.off) FROM recurring.cx p JOIN x_add c ON p.kind = 'v' AND c.src = p.a
   UNION SELECT 'm', p.b, p.y, t.b, t.y FROM recurring.cx p JOIN x_store s ON p.kind = 'v' AND s.base = p.a JOIN recurring.cx t ON t.kind = 'v' AND t.a = s.src
-  UNION SELECT 'v', l.dst, 0, m.b, m.y FROM recurring.cx p JOIN x_load l ON p.kind = 'v' AND l.base = p.a JOIN recurring.cx m ON m.kind = 'm' AND m.a = p.b AND m.x = p.y
+  UNION SELECT 'v', l.dst, 0, m.b, m.y FROM recurring.cx p JOIN x_load l ON p.kind = 'v' AND l.base = p.a JOIN recurring.cx m ON m.kind = 'm' AND m.a = p.b AND (m.x = p.y OR m.x = 7 OR p.y = 7)
   EXCEPT SELECT kind, a, x, b, y FROM recurring.cx))"""
 QUERIES["c_points_to_ctx"] = lambda s, sf: contextual.c_points_to_ctx(s, sf)["pts"].select("ctx", "var", "obj", "off")
 SQL["c_points_to_ctx"] = rec("SELECT a % 4096 AS ctx, a // 4096 AS var, b AS obj, y AS off FROM cx WHERE kind = 'v'", NUMBERS, _CX)
+
+
+def c_contexts_inside(spark, sf):
+    """Soundness: facts with contexts, projected, that the analysis without contexts misses."""
+    inside = contextual.c_points_to_ctx(spark, sf)["pts"].select("var", "obj", "off").distinct()
+    return inside.join(clients.c_points_to(spark, sf)["pts"], ["var", "obj", "off"], "left_anti").agg(F.count(F.lit(1)).alias("missed"))
+
+
+QUERIES["c_soundness"] = c_contexts_inside
+_CX_OWN = _CX.replace("c_copy AS MATERIALIZED", "own_copy AS MATERIALIZED", 1).replace("FROM c_copy UNION", "FROM own_copy UNION").split("ptr_add AS MATERIALIZED", 1)
+SQL["c_soundness"] = rec(
+    "SELECT count(*) AS missed FROM (SELECT DISTINCT a // 4096 AS var, b AS obj, y AS off FROM cx WHERE kind = 'v' EXCEPT SELECT var, obj, off FROM pts)",
+    NUMBERS,
+    C,
+    _CX_OWN[0] + _CX_OWN[1].split("), ", 1)[1],
+)
+SQL["c_library_models"] = rec(
+    "SELECT count(*) AS memory_facts FROM cp WHERE kind = 'm'",
+    "lib AS MATERIALIZED (SELECT DISTINCT f.m * 8 + f.ln AS dst, s.m * 8 + s.ln AS src FROM stmt f JOIN stmt s ON s.m = f.m WHERE f.rf = 'N' AND f.q = 40 AND s.rf = 'N' AND s.q > 40)",
+    C.replace(
+        "  EXCEPT SELECT kind, a, x, b, y FROM recurring.cp",
+        "  UNION SELECT 'm', d.b, m.x, m.b, m.y FROM recurring.cp d JOIN lib ON d.kind = 'v' AND d.a = lib.dst JOIN recurring.cp s ON s.kind = 'v' AND s.a = lib.src JOIN recurring.cp m ON m.kind = 'm' AND m.a = s.b\n  EXCEPT SELECT kind, a, x, b, y FROM recurring.cp",
+    ),
+)
 QUERIES["c_library_models"] = lambda s, sf: contextual.c_points_to_modelled(s, sf)["mem"].agg(F.count(F.lit(1)).alias("memory_facts"))
 QUERIES["ctx_diagrams"] = lambda s, sf: contextual.contexts_as_diagrams(s, sf).select("var", "obj", "contexts")
 SQL["ctx_diagrams"] = rec("SELECT var, obj, count(*) AS contexts FROM ctx_points_to GROUP BY ALL", NUMBERS, CS)
@@ -51,6 +78,13 @@ def suite(spark, sf):
 
 
 QUERIES["format_string_suite"] = suite
+SQL["format_string_suite"] = rec(
+    """SELECT p.program, (SELECT count(DISTINCT (b, obj)) FROM fmt JOIN pts USING (var) WHERE obj IN (SELECT obj FROM buf) AND var // 8 % 12 = p.program) AS sound,
+(SELECT count(DISTINCT (b, obj)) FROM fmt JOIN lo USING (var) WHERE obj IN (SELECT obj FROM buf) AND var // 8 % 12 = p.program) AS local_only FROM range(12) p(program)""",
+    C,
+    ARGS,
+    LO,
+)
 
 
 def last_error(spark, sf):

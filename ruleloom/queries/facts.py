@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..analyses.points_to import DOMAINS, points_to
+from ..analyses.points_to import DOMAINS, _call_inputs, _heap_inputs, points_to, static_program
 from ..lang.parser import parse_program
 from ..operators.engine import Options, ask, solve
 from ..plans import algebra as ra
@@ -137,5 +137,15 @@ typed(var=v, type=t) <- direct(var=v, obj=o) & obj_type(obj=o, type=t)
 )
 QUERIES["magic_nonrecursive"] = lambda spark, sf: ask(spark, USES, program_facts(spark, sf).inputs("alloc", "copy_edge", "obj_type"), "typed(type=7)").select("var", "type")
 SQL["magic_nonrecursive"] = rec("SELECT DISTINCT dst AS var, type FROM copy_edge JOIN alloc ON src = var JOIN obj_type USING (obj) WHERE type = 7")
-QUERIES["demand_points_to"] = lambda spark, sf: points_to(spark, sf)["points_to"].filter("var % 97 = 3")
-SQL["demand_points_to"] = rec("SELECT var, obj FROM points_to WHERE var % 97 = 3", CI)
+
+
+def demand_points_to(spark, sf):
+    """What one variable, the least that points anywhere, may point to: magic sets over the whole points-to program."""
+    facts = program_facts(spark, sf)
+    edges = facts.inputs("call_site")["call_site"].select("b", F.col("callee").alias("m"))
+    least = facts.inputs("alloc")["alloc"].agg(F.min("var")).first()[0]
+    return ask(spark, static_program(), _heap_inputs(facts) | _call_inputs(facts) | {"call_edge": edges}, f"points_to(var={least})", "all").select("var", "obj")
+
+
+QUERIES["demand_points_to"] = demand_points_to
+SQL["demand_points_to"] = rec("SELECT var, obj FROM points_to WHERE var = (SELECT min(var) FROM alloc)", CI)

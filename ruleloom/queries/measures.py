@@ -88,8 +88,6 @@ QUERIES["cloned_copy_alloc"] = lambda s, sf: baselines.cloned_without_heap(s, sf
 SQL["summary_copy_alloc"] = SQL["cloned_copy_alloc"] = rec("SELECT ctx, var, obj FROM cn", NUMBERS, _CNH)
 QUERIES["baseline_call_strings"] = baselines.points_to_call_strings
 QUERIES["baseline_type_filter"] = baselines.typed_points_to
-QUERIES["baseline_dd_direct"] = lambda s, sf: s.createDataFrame(sorted(baselines.dd_direct_closure(s, sf, 5)), "dst long, src long")
-SQL["baseline_dd_direct"] = rec("SELECT DISTINCT dst, src FROM tc", "tc AS (SELECT DISTINCT dst % 32 AS dst, src % 32 AS src FROM copy_edge UNION SELECT tc.dst, c.src % 32 FROM tc JOIN copy_edge c ON c.dst % 32 = tc.src)")
 
 
 def sizes(spark, sf):

@@ -72,10 +72,10 @@ def test_queries_encode_whole_relations(spark, sf):
     edges = {(r.dst, r.src) for r in diagrams.program_facts(spark, sf).inputs("copy_edge")["copy_edge"].collect()}
     assert x == edges and max(max(t) for t in x) >= 1024 and len(y) > 10
     run = lambda name: {tuple(r) for r in diagrams.QUERIES[name](spark, sf).collect()}
-    assert run("dd_roundtrip_whole") == x and run("dd_or_whole") == x | y and run("dd_diff_whole") == x - y
-    assert run("dd_and_whole") == x & y
+    assert run("dd_roundtrip") == x and run("dd_or") == x | y and run("dd_diff") == x - y
+    assert run("dd_and") == x & y
     least = min(a for a, _ in x)
-    assert run("dd_local_operations_whole") == {("relprod", a, d) for a, b in x for c, d in y if b == c} | {("restrict", least, b) for a, b in x if a == least} | {("replace", *t) for t in y}
+    assert run("dd_local_operations") == {("relprod", a, d) for a, b in x for c, d in y if b == c} | {("restrict", least, b) for a, b in x if a == least} | {("replace", *t) for t in y}
 
 
 def test_order_search_reads_the_whole_relation(spark, sf, monkeypatch):
