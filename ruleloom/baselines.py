@@ -217,3 +217,84 @@ def dd_direct_closure(spark: SparkSession, sf_dir: str, bits: int = 6) -> set[tu
             break
         total = new
     return {(v >> bits, v & (size - 1)) for v in m.vectors(m.exist(total, frozenset(c)), [*a, *b])}
+
+
+#: Tuples of all input relations that the diagram baseline reads at most; beyond, it raises.
+DIAGRAM_ROWS = 1_000_000
+
+
+def dd_direct_points_to(spark: SparkSession, sf_dir: str) -> set[tuple[int, int]]:
+    """Points-to with heap by diagram operations written out by hand: no rules, no planner, one process.
+
+    Variables, objects and fields are numbered densely first. Two blocks of variable bits interleave, then the field,
+    then two interleaved blocks of object bits. Each round joins what the round before found with all there is.
+    """
+    from .analyses.points_to import points_to
+
+    own = program_facts(spark, sf_dir).inputs("alloc", "copy_edge", "field_store", "field_load")
+    copies = own["copy_edge"].select("dst", "src").unionByName(points_to(spark, sf_dir)["param_copy"].select("dst", "src"))
+    frames = (own["alloc"].select("var", "obj"), copies, own["field_store"].select("base", "field", "src"), own["field_load"].select("base", "field", "dst"))
+    read = []
+    for frame in frames:
+        rows = [tuple(r) for r in frame.distinct().limit(DIAGRAM_ROWS + 1).collect()]
+        if len(rows) > DIAGRAM_ROWS:
+            raise ValueError(f"more than {DIAGRAM_ROWS} rows: solve the rules instead")
+        read.append(rows)
+    alloc, copy, store, load = read
+    variables = sorted({v for v, _ in alloc} | {v for e in copy for v in e} | {v for r in store + load for v in (r[0], r[2])})
+    objects, fields = sorted({o for _, o in alloc}), sorted({r[1] for r in store + load})
+    number = [{x: i for i, x in enumerate(domain)} for domain in (variables, objects, fields)]
+    nv, no, nf = (max(1, (len(domain) - 1).bit_length()) for domain in (variables, objects, fields))
+    v1, v2 = ([2 * k + side for k in range(nv)] for side in (0, 1))
+    fs = list(range(2 * nv, 2 * nv + nf))
+    h1, h2 = ([2 * nv + nf + 2 * k + side for k in range(no)] for side in (0, 1))
+    m = Manager(2 * nv + nf + 2 * no)
+
+    def relation(rows: list[tuple], *blocks: tuple[int, list[int]]) -> int:
+        """Rows of values over blocks (index of a numbering, levels); levels that no block holds do not matter."""
+        used = sorted(x for _, levels in blocks for x in levels)
+        bit = {x: len(used) - 1 - i for i, x in enumerate(used)}
+        vectors = set()
+        for row in rows:
+            v = 0
+            for value, (which, levels) in zip(row, blocks, strict=True):
+                n = number[which][value]
+                for i, x in enumerate(levels):
+                    v |= (n >> (len(levels) - 1 - i) & 1) << bit[x]
+            vectors.add(v)
+        narrow = Manager(len(used))
+        root, to = narrow.build(vectors), {0: 0, 1: 1}
+        for i in range(2, len(narrow.nodes)):  # children come before their parents
+            level, low, high = narrow.nodes[i]
+            to[i] = m.node(used[level], to[low], to[high])
+        return to[root]
+
+    pair = lambda xs, ys: dict(zip(xs, ys, strict=True))
+    to_first, to_second = pair(v2, v1), pair(v1, v2) | pair(h1, h2)
+    seed = relation(alloc, (0, v1), (1, h1))
+    moves = relation([(s, d) for d, s in copy], (0, v1), (0, v2))
+    stores, loads = relation(store, (0, v1), (2, fs), (0, v2)), relation(load, (0, v1), (2, fs), (0, v2))
+    gone_v1, gone_v2, gone_hf = frozenset(v1), frozenset(v2), frozenset([*h1, *fs])
+    back = pair(h2, h1) | to_first
+    total = heap = held = bases = 0
+    delta = seed
+    while delta:
+        total = m.apply("or", total, delta)
+        second = m.replace(delta, to_second)
+        found = m.replace(m.relprod(moves, delta, gone_v1), to_first)
+        # stores: new holders with all sources, known holders with new sources
+        held_new = m.relprod(stores, delta, gone_v1)
+        all_second = m.replace(total, to_second)
+        cells = m.apply("or", m.relprod(held_new, all_second, gone_v2), m.relprod(held, second, gone_v2))
+        held = m.apply("or", held, held_new)
+        cells = m.apply("diff", cells, heap)
+        heap = m.apply("or", heap, cells)
+        # loads: new bases with all cells, known bases with new cells
+        bases_new = m.relprod(loads, delta, gone_v1)
+        read_back = m.apply("or", m.relprod(bases_new, heap, gone_hf), m.relprod(bases, cells, gone_hf))
+        bases = m.apply("or", bases, bases_new)
+        found = m.apply("or", found, m.replace(read_back, back))
+        delta = m.apply("diff", found, total)
+        m.memo.clear()
+    mask = (1 << no) - 1
+    return {(variables[v >> no], objects[v & mask]) for v in m.vectors(total, [*v1, *h1])}

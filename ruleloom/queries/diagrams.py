@@ -106,6 +106,23 @@ _add(
     local_operations_whole,
     rec("SELECT DISTINCT 'relprod' AS op, x.a, y.b FROM x JOIN y ON x.b = y.a UNION ALL SELECT 'restrict', a, b FROM x WHERE a = (SELECT min(a) FROM x) UNION ALL SELECT 'replace', a, b FROM y", _ALL),
 )
+
+
+def relprod_whole(spark, sf):
+    """x(a, b) and y(b, c) without b, on node tables."""
+    x, y = whole_diagram(spark, sf, "x"), table.renamed(whole_diagram(spark, sf, "y"), {"a": "b", "b": "c"})
+    return table.decode(table.relprod(x, y, {"b"}, (("a",), ("b",), ("c",)))).select("a", "c")
+
+
+def restrict_whole(spark, sf):
+    """x at its least a, on node tables."""
+    least = whole_relation(spark, sf, "x").agg(F.min("a")).first()[0] or 0
+    return table.decode(table.restrict(whole_diagram(spark, sf, "x"), {"a": least}))
+
+
+_add("dd_relprod", relprod_whole, rec("SELECT DISTINCT x.a, y.b AS c FROM x JOIN y ON x.b = y.a", _ALL))
+_add("dd_restrict", restrict_whole, rec("SELECT b FROM x WHERE a = (SELECT min(a) FROM x)", _ALL))
+_add("dd_replace", lambda s, sf: table.decode(table.renamed(whole_diagram(s, sf, "y"), {"a": "b", "b": "c"})), rec("SELECT a AS b, b AS c FROM y", _ALL))
 _add(
     "dd_nodes_relation",
     lambda s, sf: whole_diagram(s, sf, "x").nodes.agg(F.count(F.lit(1)).alias("nodes")),
@@ -190,4 +207,9 @@ _add("assign_renames", renames)
 _add(
     "embedding_sign_nodes",
     lambda s, sf: table.build(s.read.parquet(f"{sf}/embeddings.parquet").select(*[(F.col("embedding")[k] > 0).cast("long").alias(f"s{k}") for k in range(8)]), {f"s{k}": 1 for k in range(8)}, tuple((f"s{k}",) for k in range(8))).nodes.agg(F.count(F.lit(1)).alias("nodes")),
+    f"""WITH v AS (SELECT DISTINCT CAST({" + ".join(f"(CASE WHEN embedding[{k + 1}] > 0 THEN {1 << (7 - k)} ELSE 0 END)" for k in range(8))} AS BIGINT) AS v FROM embeddings
+), s AS (SELECT l, v, CAST(7 - l AS INTEGER) AS k FROM v, range(8) t(l)), g AS (
+  SELECT l, v >> (k + 1) AS p, list_sort(list(v % (CAST(1 AS BIGINT) << k)) FILTER ((v >> k) % 2 = 0)) AS lo,
+    list_sort(list(v % (CAST(1 AS BIGINT) << k)) FILTER ((v >> k) % 2 = 1)) AS hi FROM s GROUP BY 1, 2)
+SELECT count(*) AS nodes FROM (SELECT DISTINCT l, lo, hi FROM g WHERE lo IS DISTINCT FROM hi)""",
 )

@@ -8,7 +8,7 @@ from .. import baselines
 from ..analyses.points_to import CLONED, heap_program, points_to, points_to_cloned, static_program
 from ..operators.engine import solve
 from ..operators.intervals import points_to_intervals
-from .sql import CI, NUMBERS, rec
+from .sql import CI, CS, NUMBERS, rec
 
 QUERIES, SQL = {}, {}
 # The holder program: objects 1, 2 are holders a, b; 3, 4 the two strings; variables 0..6 are a, b, s1, s2, p, q and
@@ -87,7 +87,27 @@ QUERIES["summary_copy_alloc"] = lambda s, sf: baselines.summary_points_to(s, sf)
 QUERIES["cloned_copy_alloc"] = lambda s, sf: baselines.cloned_without_heap(s, sf).select("ctx", "var", "obj")
 SQL["summary_copy_alloc"] = SQL["cloned_copy_alloc"] = rec("SELECT ctx, var, obj FROM cn", NUMBERS, _CNH)
 QUERIES["baseline_call_strings"] = baselines.points_to_call_strings
+SQL["baseline_call_strings"] = rec(
+    "SELECT DISTINCT var, obj FROM ctx_points_to",
+    """k_ctx AS MATERIALIZED (SELECT DISTINCT callee AS m, b AS ctx FROM call_site UNION ALL SELECT p_partkey, 0 FROM part WHERE p_partkey NOT IN (SELECT callee FROM call_site)
+), c_alloc AS MATERIALIZED (SELECT var * 4096 + ctx AS var, obj FROM alloc JOIN k_ctx ON m = var // 8
+), c_copies AS MATERIALIZED (
+  SELECT dst * 4096 + ctx AS dst, src * 4096 + ctx AS src FROM copy_edge JOIN k_ctx ON m = dst // 8
+  UNION SELECT f.var * 4096 + c.b, a.var * 4096 + x.ctx FROM call_site c JOIN k_ctx x ON x.m = c.caller JOIN call_arg a ON a.b = c.b JOIN formal f ON f.m = c.callee AND f.pos = a.pos
+  UNION SELECT r.var * 4096 + x.ctx, v.var * 4096 + c.b FROM call_site c JOIN k_ctx x ON x.m = c.caller JOIN call_result r ON r.b = c.b JOIN return_var v ON v.m = c.callee
+), c_store AS MATERIALIZED (SELECT base * 4096 + ctx AS base, field, src * 4096 + ctx AS src FROM field_store JOIN k_ctx ON m = base // 8
+), c_load AS MATERIALIZED (SELECT dst * 4096 + ctx AS dst, field, base * 4096 + ctx AS base FROM field_load JOIN k_ctx ON m = base // 8
+), """.replace("4096", "4294967296")
+    + CS[CS.index("pc(kind") :].replace("4096", "4294967296"),
+)
 QUERIES["baseline_type_filter"] = baselines.typed_points_to
+SQL["baseline_type_filter"] = rec(
+    "SELECT p.var, p.obj FROM points_to p JOIN obj_type o ON o.obj = p.obj JOIN extends e ON e.type = o.type LEFT JOIN fixed f ON f.var = p.var WHERE f.super IS NULL OR f.super = e.super",
+    CI,
+    "fixed AS (SELECT var, min(super) AS super FROM alloc JOIN obj_type USING (obj) JOIN extends USING (type) GROUP BY var HAVING min(super) = max(super))",
+)
+QUERIES["baseline_dd_direct"] = lambda s, sf: s.createDataFrame(sorted(baselines.dd_direct_points_to(s, sf)), "var long, obj long")
+SQL["baseline_dd_direct"] = rec("SELECT var, obj FROM points_to", CI)
 
 
 def sizes(spark, sf):

@@ -89,3 +89,36 @@ def test_order_search_reads_the_whole_relation(spark, sf, monkeypatch):
     want = diagrams.order_cost(rel, sizes)(order)
     monkeypatch.setattr(diagrams, "COUNT_ROWS", 10)
     assert diagrams.order_cost(rel, sizes)(order) == want
+
+
+def test_table_products_against_sets(spark):
+    rng = random.Random(8)
+    sizes, order = {"a": 2, "b": 2}, (("a",), ("b",))
+    make = lambda rows, s, o: table.build(spark.createDataFrame(rows, ", ".join(f"{c} long" for c in s)), s, o)
+    rows = lambda d: {tuple(r[c] for c in sorted(d.sizes)) for r in table.decode(d).collect()}
+    x = sorted({(rng.randrange(4), rng.randrange(4)) for _ in range(6)})
+    y = sorted({(rng.randrange(4), rng.randrange(4)) for _ in range(6)})
+    dx = make(x, sizes, order)
+    for gone, keep in (("b", 0), ("a", 1)):
+        d = table.exist(dx, {gone})
+        want = sorted({(t[keep],) for t in x})
+        assert rows(d) == set(want) and d.root == make(want, d.sizes, d.order).root
+    dy = table.renamed(make(y, sizes, order), {"a": "b", "b": "c"})
+    product = table.relprod(dx, dy, {"b"}, (("a",), ("b",), ("c",)))
+    assert rows(product) == {(a, d) for a, b in x for c, d in y if b == c}
+    assert rows(table.restrict(dx, {"a": x[0][0]})) == {(b,) for a, b in x if a == x[0][0]}
+
+
+def test_domain_numbers_are_dense(spark):
+    from ruleloom.sources.numbering import number_domain
+
+    values = ["b", None, "a", "c", "a", "é"]
+    assert {r.label: r.id for r in number_domain(spark.createDataFrame([(v,) for v in values], "s string"), "s").collect()} == {"a": 0, "b": 1, "c": 2, "é": 3}
+    assert number_domain(spark.createDataFrame([], "s string"), "s").collect() == []
+
+
+def test_diagram_points_to_equals_the_rules(spark, sf):
+    from ruleloom import baselines
+    from ruleloom.analyses.points_to import points_to
+
+    assert baselines.dd_direct_points_to(spark, sf) == {(r["var"], r.obj) for r in points_to(spark, sf)["points_to"].collect()}
