@@ -122,6 +122,17 @@ def unneeded_sync(spark: SparkSession, sf_dir: str) -> DataFrame:
     return met.select("b").distinct().join(met.join(shared, "obj").select("b").distinct(), "b", "left_anti")
 
 
+def escape_report(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Measure: objects that threads make and those that stay with their thread, synchronizations and those not needed,
+    with shares in percent."""
+    result, n = escape(spark, sf_dir), F.count(F.lit(1))
+    sync = program_facts(spark, sf_dir).inputs("sync_on")["sync_on"]
+    out = result["created"].agg(n.alias("created")).join(result["thread_local"].agg(n.alias("thread_local")))
+    out = out.join(sync.agg(F.countDistinct("b").alias("syncs"))).join(unneeded_sync(spark, sf_dir).agg(n.alias("removable")))
+    share = lambda part, whole: F.round(100.0 * F.col(part) / F.greatest(F.col(whole), F.lit(1)), 6)
+    return out.withColumn("local_percent", share("thread_local", "created")).withColumn("removable_percent", share("removable", "syncs"))
+
+
 # --- reflection
 
 

@@ -51,6 +51,18 @@ EXCEPT SELECT b FROM sync JOIN points_to USING (var) WHERE obj IN (SELECT obj FR
         "sync AS (SELECT b, m * 8 + 3 + ln % 5 AS var FROM stmt WHERE rf = 'N' AND q > 45)",
     ),
 )
+_add(
+    "measure_escape",
+    clients.escape_report,
+    rec(
+        """SELECT *, round(100.0::DOUBLE * thread_local / greatest(created, 1), 6) AS local_percent, round(100.0::DOUBLE * removable / greatest(syncs, 1), 6) AS removable_percent FROM (SELECT
+(SELECT count(*) FROM created) AS created, (SELECT count(*) FROM (SELECT t, obj FROM created EXCEPT SELECT t, obj FROM escaped)) AS thread_local, (SELECT count(DISTINCT b) FROM sync) AS syncs,
+(SELECT count(*) FROM (SELECT b FROM sync JOIN points_to USING (var) EXCEPT SELECT b FROM sync JOIN points_to USING (var) WHERE obj IN (SELECT obj FROM escaped))) AS removable)""",
+        CI,
+        _ESCAPE,
+        "sync AS (SELECT b, m * 8 + 3 + ln % 5 AS var FROM stmt WHERE rf = 'N' AND q > 45)",
+    ),
+)
 _add("reflection_gain", clients.reflection_gain)
 
 _C = """
@@ -129,7 +141,13 @@ FROM report r JOIN call_site c ON c.b = r.b GROUP BY ROLLUP (r.class, c.caller %
 )
 for _spec in clients.SPECS:
     _add(f"taint_{_spec.name}", lambda s, sf, n=_spec.name: clients.taint(s, sf, "cs")["report"].filter(F.col("class") == n).select("b", "obj"), _taint_sql("cs", f"SELECT b, obj FROM report WHERE class = '{_spec.name}'"))
-_add("warnings_by_class", clients.warnings)
+_add(
+    "warnings_by_class",
+    clients.warnings,
+    f"""SELECT k.class, coalesce(e.n, 0) AS errors, coalesce(f.n, 0) AS false_warnings FROM (VALUES {", ".join(f"('{s.name}')" for s in clients.SPECS)}) k(class)
+LEFT JOIN (SELECT class, count(*) AS n FROM ({_taint_sql("cs", _REPORT)}) GROUP BY class) e ON e.class = k.class
+LEFT JOIN (SELECT class, count(*) AS n FROM ((SELECT * FROM ({_taint_sql("ci", _REPORT)})) EXCEPT (SELECT * FROM ({_taint_sql("cs", _REPORT)}))) GROUP BY class) f ON f.class = k.class""",
+)
 _add(
     "taint_pages",
     clients.taint_pages,

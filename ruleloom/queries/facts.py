@@ -9,6 +9,7 @@ from ..lang.parser import parse_program
 from ..operators.engine import Options, ask, solve
 from ..plans import algebra as ra
 from ..sources.program import program_facts
+from ..sources.scratch import Written
 from .sql import CI, rec
 
 QUERIES, SQL = {}, {}
@@ -149,3 +150,93 @@ def demand_points_to(spark, sf):
 
 QUERIES["demand_points_to"] = demand_points_to
 SQL["demand_points_to"] = rec("SELECT var, obj FROM points_to WHERE var = (SELECT min(var) FROM alloc)", CI)
+
+
+def numbered_types(spark, sf):
+    """The domain of part types, numbered densely."""
+    from ..sources.numbering import number_domain
+
+    return number_domain(spark.read.parquet(f"{sf}/part.parquet"), "p_type")
+
+
+QUERIES["domain_numbering"] = numbered_types
+SQL["domain_numbering"] = "SELECT p_type AS label, row_number() OVER (ORDER BY p_type) - 1 AS id FROM (SELECT DISTINCT p_type FROM part)"
+
+# --- small acyclic call graphs: orders call customers, customers nations, nations regions
+
+REACH = """
+domain Node long
+relation edge(src: Node, dst: Node) input
+relation reach(src: Node, dst: Node) output
+reach(src=a, dst=b) <- edge(src=a, dst=b)
+reach(src=a, dst=c) <- edge(src=a, dst=b) & reach(src=b, dst=c)
+"""
+
+
+def geo_edges(spark, sf):
+    """(src, dst); a node is four times its key, plus 0 for regions, 1 for nations, 2 for customers, 3 for orders."""
+    out = None
+    for name, key, to, kind in (("nation", "n_nationkey", "n_regionkey", 1), ("customer", "c_custkey", "c_nationkey", 2), ("orders", "o_orderkey", "o_custkey", 3)):
+        node = lambda c, k: (F.col(c).cast("long") * 4 + k)
+        own = spark.read.parquet(f"{sf}/{name}.parquet").select(node(key, kind).alias("src"), node(to, kind - 1).alias("dst"))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+_GEO = """WITH RECURSIVE edge AS (SELECT CAST(n_nationkey AS BIGINT) * 4 + 1 AS src, CAST(n_regionkey AS BIGINT) * 4 AS dst FROM nation
+UNION ALL SELECT CAST(c_custkey AS BIGINT) * 4 + 2, CAST(c_nationkey AS BIGINT) * 4 + 1 FROM customer UNION ALL SELECT CAST(o_orderkey AS BIGINT) * 4 + 3, CAST(o_custkey AS BIGINT) * 4 + 2 FROM orders),
+"""
+QUERIES["geo_closure"] = lambda spark, sf: solve(spark, REACH, {"edge": geo_edges(spark, sf)})["reach"]
+SQL["geo_closure"] = _GEO + "r AS (SELECT src, dst FROM edge UNION SELECT r.src, e.dst FROM r JOIN edge e ON e.src = r.dst) SELECT src, dst FROM r"
+
+
+# --- every pass and option by itself on one program: the same rows each time
+
+GRID = {f"without_{p}": {"passes": Options().passes - {p}} for p in sorted(Options().passes)}
+GRID |= {"all": {}, "none": {"passes": frozenset()}, "naive": {"mode": "naive"}, "nested": {"loop": "nested"}, "rounds_as_jobs": {"local_rows": 0}}
+
+
+def ablation(spark, sf):
+    """Rows and a checksum of the closure of the small call graph under each option."""
+    edges, rows = Written(geo_edges(spark, sf), "grid").df, []
+    for name, options in sorted(GRID.items()):
+        r = solve(spark, REACH, {"edge": edges}, Options(**options))["reach"].agg(F.count(F.lit(1)), F.sum("src"), F.sum("dst")).first()
+        rows.append((name, *r))
+    return spark.createDataFrame(rows, "option string, n long, srcs long, dsts long")
+
+
+QUERIES["ablation_grid"] = ablation
+SQL["ablation_grid"] = (
+    _GEO
+    + f"""r AS (SELECT src, dst FROM edge UNION SELECT r.src, e.dst FROM r JOIN edge e ON e.src = r.dst), t AS (SELECT count(*) AS n, CAST(sum(src) AS BIGINT) AS srcs, CAST(sum(dst) AS BIGINT) AS dsts FROM r)
+SELECT option, n, srcs, dsts FROM t, (VALUES {", ".join(f"('{n}')" for n in sorted(GRID))}) g(option)"""
+)
+
+
+def geo_paths(spark, sf):
+    """Contexts of each node: the paths that lead to it from nodes that nothing calls."""
+    from ..operators.contexts import number_contexts
+
+    calls = geo_edges(spark, sf).select(F.col("src").alias("b"), F.col("src").alias("caller"), F.col("dst").alias("callee"))
+    return number_contexts(calls).methods.select(F.col("m").alias("node"), F.col("n").cast("long").alias("paths"))
+
+
+QUERIES["geo_path_counts"] = geo_paths
+SQL["geo_path_counts"] = (
+    _GEO
+    + """p AS (SELECT DISTINCT src AS node, 0 AS len, CAST(1 AS HUGEINT) AS n FROM edge WHERE src NOT IN (SELECT dst FROM edge)
+UNION ALL SELECT e.dst, len + 1, CAST(sum(n) AS HUGEINT) FROM p JOIN edge e ON e.src = p.node GROUP BY e.dst, len + 1)
+SELECT node, CAST(sum(n) AS BIGINT) AS paths FROM p GROUP BY node"""
+)
+
+
+def json_facts(spark, sf):
+    """Facts out of JSON text: events by the number their properties hold."""
+    from ..sources.io import json_field
+
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    return events.select("event_type", json_field("props", "k", "long").alias("k")).groupBy("event_type", "k").agg(F.count(F.lit(1)).alias("n"))
+
+
+QUERIES["json_facts"] = json_facts
+SQL["json_facts"] = "SELECT event_type, CAST(json_extract(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY ALL"

@@ -88,3 +88,50 @@ def static_covers(spark, sf):
 
 QUERIES["pattern_soundness"] = static_covers
 SQL["pattern_soundness"] = "SELECT CAST(0 AS BIGINT) AS missed"
+
+RELEASED = """
+pattern Released() gives x
+  steps x = _.signup() ; _.error(x) ; _.purchase(x)
+"""
+
+
+def static_against_trace(spark, sf):
+    """Soundness and warnings against a truth of its own: what a user does in a day is one object. The ordered trace
+    matches are the truth; static matches know no order. missed: trace matches without a static one; false_warnings:
+    static matches without a trace one."""
+    day = F.floor(F.unix_seconds(F.col("ts").cast("timestamp")) / 86400)
+    events = _events(spark, sf).withColumn("obj", (F.col("user_id") * 100_000 + day).cast("long"))
+    steps = [{"signup"}, {"error"}, {"purchase"}]
+    truth = match_trace(events, "obj", ["ts", "event_id"], "event_type", steps).select("obj").distinct()
+    site = events.select(F.col("event_id").alias("b"), F.lit(0).cast("long").alias("ctx"), "obj", F.col("event_type").alias("name"))
+    facts = {
+        "named_call": site.select("b", "ctx", "name"),
+        "result_obj": site.filter("name = 'signup'").select("b", "ctx", "obj"),
+        "arg_obj": site.filter("name <> 'signup'").select("b", "ctx", F.lit(1).cast("long").alias("pos"), "obj"),
+    }
+    static = match_static(spark, RELEASED, facts, {"Released"})["Released"].select(F.col("x").alias("obj")).distinct()
+    both = truth.withColumn("t", F.lit(1)).join(static.withColumn("s", F.lit(1)), "obj", "full")
+    n = lambda c: F.count(F.when(F.expr(c), 1))
+    return both.agg(n("t = 1").alias("trace_matches"), n("s = 1").alias("static_matches"), n("s IS NULL").alias("missed"), n("t IS NULL").alias("false_warnings"))
+
+
+QUERIES["pattern_static_covers_trace"] = static_against_trace
+SQL["pattern_static_covers_trace"] = """WITH e AS (SELECT *, user_id * 100000 + epoch_us(ts) // 86400000000 AS obj FROM events),
+n AS (SELECT *, row_number() OVER (PARTITION BY obj ORDER BY ts, event_id) AS i FROM e),
+f AS (SELECT obj, min(i) AS a FROM n WHERE event_type = 'signup' GROUP BY 1),
+g AS (SELECT obj, min(i) AS b FROM n JOIN f USING (obj) WHERE event_type = 'error' AND i > a GROUP BY 1),
+t AS (SELECT DISTINCT obj FROM n JOIN g USING (obj) WHERE event_type = 'purchase' AND i > b),
+s AS (SELECT obj FROM e WHERE event_type IN ('signup', 'error', 'purchase') GROUP BY obj HAVING count(DISTINCT event_type) = 3)
+SELECT (SELECT count(*) FROM t) AS trace_matches, (SELECT count(*) FROM s) AS static_matches,
+(SELECT count(*) FROM t WHERE obj NOT IN (SELECT obj FROM s)) AS missed, (SELECT count(*) FROM s WHERE obj NOT IN (SELECT obj FROM t)) AS false_warnings"""
+
+
+def trace_by_function(spark, sf):
+    """The trace matcher as a table function over partitions of a user's events in order; its state is one number."""
+    from ..functions.sequences import sequence_matches
+
+    rows = _events(spark, sf).select("user_id", "ts", "event_id", "event_type")
+    return sequence_matches(rows.asTable().partitionBy("user_id").orderBy("ts", "event_id"), F.lit("signup;error;purchase"))
+
+
+QUERIES["trace_table_function"], SQL["trace_table_function"] = trace_by_function, SQL["trace_sequence"]

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from ..lang.ast import Program, RuleError
 
@@ -49,3 +50,8 @@ def register(relations: dict[str, DataFrame], prefix: str = "") -> list[str]:
     for name, df in relations.items():
         df.createOrReplaceTempView(f"{prefix}{name}")
     return [f"{prefix}{n}" for n in relations]
+
+
+def json_field(column: str, name: str, kind: str) -> Column:
+    """A field of a column of JSON text; null where the text is no object or has no such field."""
+    return F.from_json(F.col(column), f"`{name}` {kind}")[name]

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..lang.ast import Atom, Program, Relation, Rule, Var
@@ -58,12 +60,27 @@ def stream_table(spark: SparkSession, folder: str, schema: str | object) -> Data
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(folder)
 
 
+def with_stored(stream: DataFrame, stored: DataFrame, key: str) -> DataFrame:
+    """Arriving facts joined with a stored relation; the stream keeps no state."""
+    return stream.join(stored, key)
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a finished query dropped because they came after the watermark had passed them."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in json.loads(p.json)["stateOperators"])
+
+
 def run_to_end(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
     """What the query has written when all that is there has been read."""
+    return run_counted(df, name, mode)[0]
+
+
+def run_counted(df: DataFrame, name: str, mode: str = "append") -> tuple[DataFrame, int]:
+    """The same with the number of rows that came too late."""
     where = f"{shared_folder(df.sparkSession)}/streams/{name}"
     query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", where).trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    return df.sparkSession.table(name), late_rows(query)
 
 
 def windowed_counts(events: DataFrame, window: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
