@@ -25,7 +25,8 @@ def salted_join(left: DataFrame, right: DataFrame, on: list[str], salts: int = 1
     if how not in ("inner", "left", "left_semi", "left_anti"):
         raise ValueError("the copied side can't be kept whole")
     a = left.withColumn("_salt", F.pmod(F.xxhash64(*left.columns), F.lit(salts)).cast("int"))
-    b = right.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    # the planner takes the copies for one: it would broadcast them all
+    b = right.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))).hint("merge")
     return a.join(b, [*on, "_salt"], how).drop("_salt")
 
 
